@@ -6,13 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import corpus, quality_cascade
+from . import corpus, pii_anchors, quality_cascade
 
 
 def op9_quality_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_cascade.report(corpus.documents(spark, sf_dir))
 
 
+def op10_pii_anchors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii_anchors.report(corpus.documents(spark, sf_dir))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op") and name[2].isdigit()}
 
