@@ -6,7 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import corpus, pii_anchors, quality_cascade
+from . import corpus, pii_anchors, quality_cascade, secret_guesses
+
+
+def op8_secret_guesses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_guesses.report(corpus.documents(spark, sf_dir))
 
 
 def op9_quality_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
