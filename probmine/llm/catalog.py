@@ -6,7 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import corpus, pii_anchors, quality_cascade, secret_guesses
+from . import corpus, pii_anchors, quality_cascade, secret_guesses, source_mix
+
+
+def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return source_mix.mixed(corpus.documents(spark, sf_dir))
 
 
 def op8_secret_guesses(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -33,3 +33,39 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base
             OR word_chars < 2 * n_words OR word_chars > 14 * n_words OR 2 * n_dup_lines > n_lines) AS kept
 FROM b
 """
+
+ORACLES["op3_source_mix"] = r"""
+WITH s AS (
+  SELECT doc_id, CASE WHEN source IS NULL THEN '1' ELSE '0' || source END AS sk,
+         len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS size,
+         md5(coalesce(CAST(doc_id AS VARCHAR), '')) AS place
+  FROM documents
+), per AS (
+  SELECT sk, CAST(sum(size) AS BIGINT) AS source_size, row_number() OVER (ORDER BY sk) AS pos FROM s GROUP BY sk
+), w AS (
+  SELECT *, CAST([5, 2, 1][(pos - 1) % 3 + 1] AS DOUBLE) AS weight, 2.0::DOUBLE * source_size AS cap FROM per
+), lv AS (
+  SELECT *, cap / weight AS ratio,
+         (1.5::DOUBLE * sum(source_size) OVER () - coalesce(sum(cap) OVER b, 0)) / (sum(weight) OVER () - coalesce(sum(weight) OVER b, 0)) AS level
+  FROM w WINDOW b AS (ORDER BY cap / weight, sk ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)
+), water AS (SELECT arg_min(level, ratio) AS water FROM lv WHERE level <= ratio
+), t AS (SELECT *, CASE WHEN water IS NULL THEN cap ELSE least(cap, weight * water) END AS target FROM lv, water
+), st AS (
+  SELECT *, sum(target) OVER () AS total, sum(target) OVER (ORDER BY sk ROWS UNBOUNDED PRECEDING) AS upto FROM t
+), slots AS (
+  SELECT i AS slot, ((i % 2147483648) * 1327217885 % 2147483648) / 2147483648.0::DOUBLE AS x
+  FROM (SELECT unnest(range(0, (SELECT CAST(ceil(max(total) / 64) AS BIGINT) FROM st))) AS i)
+), ranked AS (
+  SELECT sk, CAST(ceil(source_size / 64.0) AS BIGINT) AS blocks, row_number() OVER (PARTITION BY sk ORDER BY slot) - 1 AS rank
+  FROM slots JOIN st ON x >= (upto - target) / total AND x < upto / total
+), taken AS (SELECT sk, rank % blocks AS block, count(*) AS times FROM ranked WHERE rank < 2 * blocks GROUP BY ALL
+), placed AS (
+  SELECT *, row_number() OVER () AS r, coalesce(sum(size) OVER (PARTITION BY sk ORDER BY place, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start FROM s
+), parts AS (
+  SELECT *, unnest(range(CAST(start // 64 AS BIGINT), CAST((start + size - 1) // 64 + 1 AS BIGINT))) AS block FROM placed WHERE size > 0
+), got AS (
+  SELECT r, sum((least(start + size, (block + 1) * 64) - greatest(start, block * 64)) * times) AS taken FROM parts JOIN taken USING (sk, block) GROUP BY r
+)
+SELECT doc_id, size, source_size, target, CAST(coalesce(taken, 0) AS BIGINT) AS taken
+FROM placed LEFT JOIN got USING (r) JOIN st USING (sk)
+"""
