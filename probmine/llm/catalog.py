@@ -6,7 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import corpus, pii_anchors, quality_cascade, secret_guesses, source_mix
+from . import corpus, pii_anchors, quality_cascade, secret_guesses, simhash_ball, source_mix
+
+
+def op2_simhash_ball(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash_ball.report(corpus.documents(spark, sf_dir))
 
 
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
