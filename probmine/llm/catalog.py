@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bucket_digest, corpus, pii_anchors, quality_cascade, secret_guesses, simhash_ball, source_mix
+from . import bucket_digest, corpus, packing, pii_anchors, quality_cascade, secret_guesses, simhash_ball, source_mix
 
 
 def op2_simhash_ball(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -17,6 +17,10 @@ def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mix.mixed(corpus.documents(spark, sf_dir))
 
 
+def op4_sum_of_squares_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.packed(corpus.documents(spark, sf_dir))
+
+
 def op5_bucket_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bucket_digest.report(corpus.documents(spark, sf_dir))
 
