@@ -6,7 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bucket_digest, corpus, packing, pii_anchors, quality_cascade, secret_guesses, simhash_ball, source_mix
+from . import bucket_digest, corpus, packing, pii_anchors, quality_cascade, secret_guesses, simhash_ball, source_mix, toxicity
+
+
+def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = corpus.documents(spark, sf_dir)
+    return toxicity.report(docs, toxicity.fit(docs, corpus.labels(spark, sf_dir)))
 
 
 def op2_simhash_ball(spark: SparkSession, sf_dir: str) -> DataFrame:
