@@ -69,3 +69,22 @@ WITH s AS (
 SELECT doc_id, size, source_size, target, CAST(coalesce(taken, 0) AS BIGINT) AS taken
 FROM placed LEFT JOIN got USING (r) JOIN st USING (sk)
 """
+
+ORACLES["op6_debruijn_dedup"] = r"""
+WITH d AS (
+  SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents
+), grams AS (
+  SELECT r, doc_id, i, md5(array_to_string(w[i : i + 12], ' ')) AS g
+  FROM (SELECT r, doc_id, w, unnest(range(1, len(w) - 11)) AS i FROM d WHERE len(w) >= 13)
+), hit AS (
+  SELECT r, i FROM (SELECT r, i, doc_id, min(doc_id) OVER (PARTITION BY g) AS low FROM grams) WHERE low < doc_id
+), gone AS (
+  SELECT DISTINCT r, i + k AS i FROM hit, (SELECT unnest(range(0, 13)) AS k)
+), kept AS (
+  SELECT words.r, array_to_string(list(w ORDER BY words.i) FILTER (gone.i IS NULL), ' ') AS t, count(gone.i) AS n
+  FROM (SELECT r, unnest(range(1, len(w) + 1)) AS i, unnest(w) AS w FROM d) AS words LEFT JOIN gone ON words.r = gone.r AND words.i = gone.i
+  GROUP BY words.r
+)
+SELECT doc_id, len(w) AS n_words, coalesce(n, 0) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM d LEFT JOIN kept USING (r)
+"""
