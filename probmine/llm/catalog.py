@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bucket_digest, corpus, debruijn_dedup, packing, pii_anchors, quality_cascade, secret_guesses, simhash_ball, source_mix, toxicity
+from . import backoff_lm, bucket_digest, corpus, debruijn_dedup, packing, pii_anchors, quality_cascade, secret_guesses, simhash_ball, source_mix, toxicity
 
 
 def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -34,6 +34,10 @@ def op6_debruijn_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return debruijn_dedup.report(corpus.documents(spark, sf_dir))
 
 
+def op7_backoff_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return backoff_lm.report(corpus.documents(spark, sf_dir))
+
+
 def op8_secret_guesses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_guesses.report(corpus.documents(spark, sf_dir))
 
