@@ -93,3 +93,79 @@ def report(docs: DataFrame, width: int = 3, strip_marks: bool = False) -> DataFr
     prints = corpus.stored(fingerprints(docs, width, strip_marks), "prints")
     out = prints.join(classes(prints), "fp")
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+#: Of `deduplicated`: two 64-bit fingerprints of word pairs, cut into tables of 32 bits each; most differing bits of a link.
+PAIR_WIDTH = 2
+TABLE_BITS = 32
+#: 128 bits differ in about 128 * acos(s) / pi places at cosine s; this is s = 0.8.
+LINK_BITS = 26
+
+
+def _wide(text: str) -> tuple[int, int, int]:
+    words = _clean(text, True).split()
+    n = max(1, len(words) - PAIR_WIDTH + 1)
+    found = []
+    shingles = [b" ".join(words[i : i + PAIR_WIDTH]) for i in range(n)] if words else []
+    for seed in (SEED, SEED + 1):
+        ones = np.zeros(BITS, np.int64)
+        for low in range(0, len(shingles), _BLOCK):
+            part = shingles[low : low + _BLOCK]
+            h = np.fromiter((xxhash.xxh64_intdigest(x, seed) for x in part), np.uint64, len(part))
+            ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        found.append(int(np.packbits(2 * ones > len(shingles), bitorder="little").view(np.int64)[0]) if shingles else 0)
+    return found[0], found[1], xxhash.xxh64_intdigest(b" ".join(words), SEED)
+
+
+def wide_prints(docs: DataFrame) -> DataFrame:
+    """doc_id, two fingerprints of word pairs (marks and case aside) and a hash of the normalised text."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = [_wide(t or "") for t in batch.column(1).to_pylist()]
+            columns = [pa.array([r[k] for r in rows], pa.int64()) for k in (0, 1)]
+            exact = pa.array(np.array([r[2] for r in rows], np.uint64).view(np.int64))
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns, exact], names=["doc_id", "f0", "f1", "same"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, f0 long, f1 long, same long")
+
+
+def near_links(texts: DataFrame) -> DataFrame:
+    """(u, v) of ids `first` whose texts' fingerprints meet in a table's ball and differ in at most LINK_BITS bits."""
+    half = [F.shiftright(F.col(f), 32 * k).bitwiseAND(F.lit(0xFFFFFFFF)) for f in ("f0", "f1") for k in (0, 1)]
+    # a table's key: its number above the 32 bits
+    tables = F.array(*(h.bitwiseOR(F.lit(t << TABLE_BITS).cast("long")) for t, h in enumerate(half)))
+    flips = F.array(*(F.lit(0 if b < 0 else 1 << b).cast("long") for b in range(-1, TABLE_BITS)))
+    met = texts.select("first", F.explode(tables).alias("key")).select("first", "key", F.explode(flips).alias("flip")).select("first", F.col("key").bitwiseXOR(F.col("flip")).alias("key"))
+    least = met.groupBy("key").agg(F.min("first").alias("v"), F.max("first").alias("top")).where("v < top").select("key", "v")
+    pairs = met.join(least, "key").where("first > v").select(F.col("first").alias("u"), "v").distinct()
+    left = texts.select(F.col("first").alias("u"), F.col("f0").alias("a0"), F.col("f1").alias("a1"))
+    right = texts.select(F.col("first").alias("v"), F.col("f0").alias("b0"), F.col("f1").alias("b1"))
+    apart = F.bit_count(F.col("a0").bitwiseXOR(F.col("b0"))) + F.bit_count(F.col("a1").bitwiseXOR(F.col("b1")))
+    return pairs.join(left, "u").join(right, "v").where(apart <= LINK_BITS).select("u", "v")
+
+
+def deduplicated(docs: DataFrame) -> DataFrame:
+    """The documents without near copies: of each group the one with the smallest id stays.
+
+    Texts equal but for case and marks are one text from the start. Others link when a 32-bit quarter of
+    their fingerprints differs in at most two bits and the whole 128 bits in at most LINK_BITS. Texts
+    without words aren't copies of each other; rows without an id stay; rows equal in id and text leave one.
+    """
+    prints = corpus.stored(wide_prints(docs).where("doc_id is not null"), "wide")
+    worded = prints.where(F.col("same") != F.lit(_EMPTY))
+    texts = corpus.stored(worded.groupBy("f0", "f1", "same").agg(F.min("doc_id").alias("first")), "texts")
+    roots = components.stars(near_links(texts))
+    gone_texts = texts.join(roots.select(F.col("u").alias("first")).distinct(), "first", "left_semi").select("first")
+    named = worded.join(texts, ["f0", "f1", "same"]).select("doc_id", "first")
+    gone = named.where("doc_id > first").select("doc_id").unionByName(gone_texts.select(F.col("first").alias("doc_id")))
+    # an id with several texts goes only if all of them go
+    rows = named.groupBy("doc_id").agg(F.countDistinct("first").alias("texts"), F.count(F.lit(1)).alias("rows"))
+    gone = gone.distinct().join(rows.where("texts = 1"), "doc_id", "left_semi")
+    kept = docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    if rows.where("rows > 1").limit(1).count():
+        kept = kept.dropDuplicates(["doc_id", "text"])
+    return kept
+
+
+_EMPTY = int(np.array([xxhash.xxh64_intdigest(b"", SEED)], np.uint64).view(np.int64)[0])

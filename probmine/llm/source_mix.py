@@ -132,3 +132,28 @@ def mixed(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
         .join(sources.select("sk", "source_size", "target"), "sk")
         .select("doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
     )
+
+
+def materialised(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
+    """The mix itself: documents with their columns, once for each round that takes them.
+
+    The blocks that a partial round takes are the first on a source's line, so at most one document of a
+    source is cut: its last copy has its first words only, joined by spaces.
+    """
+    columns = docs.columns
+    took = mixed(docs, block_words).withColumn("whole", F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size"))).otherwise(1))
+    took = took.withColumn("rest", F.when(F.col("size") > 0, F.col("taken") - F.col("whole") * F.col("size")).otherwise(0))
+    by_id = W.partitionBy("_id", "_size")
+    took = took.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_id"), F.col("size").alias("_size"), "whole", "rest")
+    took = took.withColumn("_n", F.row_number().over(by_id.orderBy("whole", "rest")))
+    # rows of equal id and size are told apart by number; which of equal rows takes which share doesn't matter
+    rows = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).withColumn("_size", word_count(F.col("text")))
+    rows = rows.withColumn("_n", F.row_number().over(by_id.orderBy("source")))
+    joined = rows.join(took, ["_id", "_size", "_n"])
+    words = F.regexp_extract_all("text", F.lit(r"([^\x20\x09-\x0D]+)"), F.lit(1))
+    text = F.when(F.col("_copy") <= F.col("whole"), F.col("text")).otherwise(F.array_join(F.slice(words, F.lit(1), F.col("rest").cast("int")), " "))
+    copies = (F.col("whole") + (F.col("rest") > 0).cast("int")).cast("int")
+    out = joined.where(copies > 0).withColumn("_copy", F.explode(F.sequence(F.lit(1), copies))).withColumn("text", text)
+    if "n_chars" in columns:
+        out = out.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast(docs.schema["n_chars"].dataType))
+    return out.select(*columns)
