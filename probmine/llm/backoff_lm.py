@@ -68,7 +68,7 @@ def _spelled(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 def _keys(data: np.ndarray, order: int) -> np.ndarray:
     """For each byte from the second on, the n-gram of `order` bytes that ends there, as one number; 0 bytes before the start."""
     key = np.zeros(len(data), np.uint64)
-    for j in range(order):
+    for j in range(min(order, len(data))):
         key[j:] |= data[: len(data) - j] << np.uint64(8 * j)
     return key
 
