@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import queries_mining
+from . import queries_mining, queries_relational  # noqa: F401 - registers its queries
 from .registry import ORACLES, QUERIES
 
 

@@ -7,9 +7,10 @@ from itertools import combinations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def expsup_udf(items: pd.Series, probabilities: pd.Series, pattern: pd.Series) -> pd.Series:
     """Probability of a pattern in a transaction given as two arrays."""
     out = []
@@ -22,7 +23,7 @@ def expsup_udf(items: pd.Series, probabilities: pd.Series, pattern: pd.Series) -
     return pd.Series(out)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def pattern_probability(p: pd.Series) -> float:
     """Grouped aggregate: product of a transaction's probabilities."""
     return float(p.prod())
