@@ -43,7 +43,7 @@ LENGTHS = {"cust_brand": 4, "cust_supp": 3, "vec_dim": 3, "doc_word": 6, "market
 
 def with_cells(view: str, where: str = "") -> str:
     """A WITH clause that ends after the cells of a view."""
-    return f"WITH cells AS (SELECT * FROM ({VIEWS[view]}) {where})"
+    return f"WITH cells AS MATERIALIZED (SELECT * FROM ({VIEWS[view]}) {where})"
 
 
 def least(view: str, relative: float | None = None) -> str:
@@ -57,12 +57,12 @@ def pattern_ctes(view: str, max_len: int | None = None, relative: float | None =
     """WITH clause and body for all frequent patterns: each length extends the transactions' frequent patterns by a later item."""
     n = max_len or LENGTHS[view]
     m = least(view, relative)
-    parts = [source or with_cells(view), f"lim AS (SELECT {m} AS m)", "s1 AS (SELECT item AS i1, sum(p) AS e FROM cells GROUP BY 1 HAVING sum(p) >= (SELECT m FROM lim))", "t1 AS (SELECT tid, item AS i1, p AS q FROM cells WHERE item IN (SELECT i1 FROM s1))"]
+    parts = [source or with_cells(view), f"lim AS MATERIALIZED (SELECT {m} AS m)", "s1 AS MATERIALIZED (SELECT item AS i1, sum(p) AS e FROM cells GROUP BY 1 HAVING sum(p) >= (SELECT m FROM lim))", "t1 AS MATERIALIZED (SELECT tid, item AS i1, p AS q FROM cells WHERE item IN (SELECT i1 FROM s1))"]
     body = ["SELECT i1 AS items_key, CAST(1 AS INTEGER) AS k, e AS expsup FROM s1"]
     for k in range(2, n + 1):
         old = ", ".join(f"i{j}" for j in range(1, k))
-        parts.append(f"t{k} AS (SELECT t.tid, {', '.join(f't.i{j}' for j in range(1, k))}, c.i1 AS i{k}, t.q * c.q AS q FROM t{k - 1} t JOIN s{k - 1} s USING ({old}) JOIN t1 c ON c.tid = t.tid AND c.i1 > t.i{k - 1})")
-        parts.append(f"s{k} AS (SELECT {old}, i{k}, sum(q) AS e FROM t{k} GROUP BY ALL HAVING sum(q) >= (SELECT m FROM lim))")
+        parts.append(f"t{k} AS MATERIALIZED (SELECT t.tid, {', '.join(f't.i{j}' for j in range(1, k))}, c.i1 AS i{k}, t.q * c.q AS q FROM t{k - 1} t JOIN s{k - 1} s USING ({old}) JOIN t1 c ON c.tid = t.tid AND c.i1 > t.i{k - 1})")
+        parts.append(f"s{k} AS MATERIALIZED (SELECT {old}, i{k}, sum(q) AS e FROM t{k} GROUP BY ALL HAVING sum(q) >= (SELECT m FROM lim))")
         body.append(f"SELECT concat_ws('|', {old}, i{k}), {k}, e FROM s{k}")
     return ",\n".join(parts), "\nUNION ALL ".join(body)
 
@@ -74,4 +74,4 @@ def patterns(view: str, max_len: int | None = None, relative: float | None = Non
 def over_patterns(view: str, select: str, max_len: int | None = None, relative: float | None = None) -> str:
     """SQL over the CTE pat of all patterns."""
     ctes, body = pattern_ctes(view, max_len, relative)
-    return f"{ctes}, pat AS ({body})\n{select}"
+    return f"{ctes}, pat AS MATERIALIZED ({body})\n{select}"
