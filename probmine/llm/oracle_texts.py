@@ -54,17 +54,17 @@ WITH s AS (
   SELECT *, sum(target) OVER () AS total, sum(target) OVER (ORDER BY sk ROWS UNBOUNDED PRECEDING) AS upto FROM t
 ), slots AS (
   SELECT i AS slot, ((i % 2147483648) * 1327217885 % 2147483648) / 2147483648.0::DOUBLE AS x
-  FROM (SELECT unnest(range(0, (SELECT CAST(ceil(max(total) / 64) AS BIGINT) FROM st))) AS i)
+  FROM (SELECT unnest(range(0, (SELECT CAST(ceil(max(total) / 16) AS BIGINT) FROM st))) AS i)
 ), ranked AS (
-  SELECT sk, CAST(ceil(source_size / 64.0) AS BIGINT) AS blocks, row_number() OVER (PARTITION BY sk ORDER BY slot) - 1 AS rank
+  SELECT sk, CAST(ceil(source_size / 16.0) AS BIGINT) AS blocks, row_number() OVER (PARTITION BY sk ORDER BY slot) - 1 AS rank
   FROM slots JOIN st ON x >= (upto - target) / total AND x < upto / total
 ), taken AS (SELECT sk, rank % blocks AS block, count(*) AS times FROM ranked WHERE rank < 2 * blocks GROUP BY ALL
 ), placed AS (
   SELECT *, row_number() OVER () AS r, coalesce(sum(size) OVER (PARTITION BY sk ORDER BY place, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start FROM s
 ), parts AS (
-  SELECT *, unnest(range(CAST(start // 64 AS BIGINT), CAST((start + size - 1) // 64 + 1 AS BIGINT))) AS block FROM placed WHERE size > 0
+  SELECT *, unnest(range(CAST(start // 16 AS BIGINT), CAST((start + size - 1) // 16 + 1 AS BIGINT))) AS block FROM placed WHERE size > 0
 ), got AS (
-  SELECT r, sum((least(start + size, (block + 1) * 64) - greatest(start, block * 64)) * times) AS taken FROM parts JOIN taken USING (sk, block) GROUP BY r
+  SELECT r, sum((least(start + size, (block + 1) * 16) - greatest(start, block * 16)) * times) AS taken FROM parts JOIN taken USING (sk, block) GROUP BY r
 )
 SELECT doc_id, size, source_size, target, CAST(coalesce(taken, 0) AS BIGINT) AS taken
 FROM placed LEFT JOIN got USING (r) JOIN st USING (sk)

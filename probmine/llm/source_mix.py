@@ -31,9 +31,9 @@ WEIGHTS = (5, 2, 1)
 SHARE = 1.5
 CAP = 2
 #: Words of a block: what a slot takes.
-BLOCK_WORDS = 64
+BLOCK_WORDS = 16
 #: Slots ranked together, hash buckets of a source's line, and cells of the unit interval for the lookup of a point.
-CHUNK_SLOTS = 1 << 14
+CHUNK_SLOTS = 1 << 12
 LINE_BUCKETS = 1 << 12
 CELLS = 1 << 10
 GOLDEN = 1327217885
@@ -141,19 +141,19 @@ def materialised(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     source is cut: its last copy has its first words only, joined by spaces.
     """
     columns = docs.columns
-    took = mixed(docs, block_words).withColumn("whole", F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size"))).otherwise(1))
-    took = took.withColumn("rest", F.when(F.col("size") > 0, F.col("taken") - F.col("whole") * F.col("size")).otherwise(0))
-    by_id = W.partitionBy("_id", "_size")
-    took = took.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_id"), F.col("size").alias("_size"), "whole", "rest")
-    took = took.withColumn("_n", F.row_number().over(by_id.orderBy("whole", "rest")))
+    took = mixed(docs, block_words).withColumn("_mix_whole", F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size"))).otherwise(1))
+    took = took.withColumn("_mix_rest", F.when(F.col("size") > 0, F.col("taken") - F.col("_mix_whole") * F.col("size")).otherwise(0))
+    by_id = W.partitionBy("_mix_id", "_mix_size")
+    took = took.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_mix_id"), F.col("size").alias("_mix_size"), "_mix_whole", "_mix_rest")
+    took = took.withColumn("_mix_n", F.row_number().over(by_id.orderBy("_mix_whole", "_mix_rest")))
     # rows of equal id and size are told apart by number; which of equal rows takes which share doesn't matter
-    rows = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).withColumn("_size", word_count(F.col("text")))
-    rows = rows.withColumn("_n", F.row_number().over(by_id.orderBy("source")))
-    joined = rows.join(took, ["_id", "_size", "_n"])
+    rows = docs.withColumn("_mix_id", F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).withColumn("_mix_size", word_count(F.col("text")))
+    rows = rows.withColumn("_mix_n", F.row_number().over(by_id.orderBy("source")))
+    joined = rows.join(took, ["_mix_id", "_mix_size", "_mix_n"])
     words = F.regexp_extract_all("text", F.lit(r"([^\x20\x09-\x0D]+)"), F.lit(1))
-    text = F.when(F.col("_copy") <= F.col("whole"), F.col("text")).otherwise(F.array_join(F.slice(words, F.lit(1), F.col("rest").cast("int")), " "))
-    copies = (F.col("whole") + (F.col("rest") > 0).cast("int")).cast("int")
-    out = joined.where(copies > 0).withColumn("_copy", F.explode(F.sequence(F.lit(1), copies))).withColumn("text", text)
+    text = F.when(F.col("_mix_copy") <= F.col("_mix_whole"), F.col("text")).otherwise(F.array_join(F.slice(words, F.lit(1), F.col("_mix_rest").cast("int")), " "))
+    copies = (F.col("_mix_whole") + (F.col("_mix_rest") > 0).cast("int")).cast("int")
+    out = joined.where(copies > 0).withColumn("_mix_copy", F.explode(F.sequence(F.lit(1), copies))).withColumn("text", text)
     if "n_chars" in columns:
         out = out.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast(docs.schema["n_chars"].dataType))
     return out.select(*columns)
