@@ -30,9 +30,9 @@ def _frequent(spark, d, name="cust_brand"):
 query("scan_cells", f"{_C} SELECT tid, item, p FROM cells")(_main)
 
 
-@query("scan_date_range", f"WITH cells AS ({sql._grouped('o_custkey', 'p_brand', sql._P16, f'''(SELECT * FROM {sql._LINES} WHERE o_orderdate >= TIMESTAMP '1994-01-01' AND o_orderdate < TIMESTAMP '1995-01-01') {sql._PART}''')}) SELECT tid, item, p FROM cells")
+@query("scan_date_range", f"WITH cells AS ({sql._grouped('o_custkey', 'p_brand', sql._P16, f'''(SELECT * FROM {sql._LINES} WHERE o_orderdate >= TIMESTAMP '1997-01-01' AND o_orderdate < TIMESTAMP '1998-01-01') {sql._PART}''')}) SELECT tid, item, p FROM cells")
 def scan_date_range(spark, d):
-    orders = table(spark, d, "orders").where("o_orderdate >= timestamp'1994-01-01' and o_orderdate < timestamp'1995-01-01'").select("o_orderkey", "o_custkey")
+    orders = table(spark, d, "orders").where("o_orderdate >= timestamp'1997-01-01' and o_orderdate < timestamp'1998-01-01'").select("o_orderkey", "o_custkey")
     lines = table(spark, d, "lineitem").join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
     lines = lines.join(table(spark, d, "part").select("p_partkey", "p_brand"), F.col("l_partkey") == F.col("p_partkey"))
     return workloads._cells(lines, F.col("o_custkey"), F.col("p_brand"), workloads.sixteenths(workloads._line_key()))
@@ -136,7 +136,7 @@ def join_asof_events(spark, d):
     """Each purchase with the user's latest earlier view: one window over the union, no join."""
     e = table(spark, d, "events").where("event_type in ('view', 'purchase')")
     w = W.partitionBy("user_id").orderBy("us").rangeBetween(W.unboundedPreceding, -1)
-    at = e.withColumn("us", F.unix_micros("ts")).withColumn("seen", F.when(F.col("event_type") == "view", F.struct("us", "event_id")))
+    at = e.withColumn("us", F.unix_micros(F.col("ts").cast("timestamp"))).withColumn("seen", F.when(F.col("event_type") == "view", F.struct("us", "event_id")))
     return at.withColumn("last", F.max("seen").over(w)).where("event_type = 'purchase'").select("event_id", F.col("last.event_id").alias("last_view"))
 
 
@@ -258,6 +258,6 @@ query("stream_dedupe_batch", "SELECT count(DISTINCT event_id) AS n FROM events")
 query("stream_enrich_batch", "SELECT event_id, c_mktsegment FROM events LEFT JOIN customer ON user_id = c_custkey")(
     lambda s, d: streams.enrich(streams.readings(table(s, d, "events")), table(s, d, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment"), "user_id").select("event_id", "c_mktsegment")
 )
-query("decayed_batch", f"SELECT item, epoch(max(ts)) AS ts, round(sum(p * pow(0.5, (epoch(l) - epoch(ts)) / 86400)), 6) AS score FROM (SELECT *, max(ts) OVER (PARTITION BY item) AS l FROM {_R}) GROUP BY item")(
-    lambda s, d: streams.decayed_batch(streams.readings(table(s, d, "events")), 86400.0).withColumn("score", F.round("score", 6))
+query("decayed_batch", f"SELECT item, round(sum(p * pow(0.5, (epoch(l) - epoch(ts)) / 86400)), 6) AS score FROM (SELECT *, max(ts) OVER (PARTITION BY item) AS l FROM {_R}) GROUP BY item")(
+    lambda s, d: streams.decayed_batch(streams.readings(table(s, d, "events")), 86400.0).select("item", F.round("score", 6).alias("score"))
 )

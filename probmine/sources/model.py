@@ -26,7 +26,8 @@ class MinSup:
             raise ValueError("give either an absolute or a relative threshold")
 
     def of(self, n_transactions: int) -> float:
-        value = self.absolute if self.absolute is not None else self.relative * n_transactions
+        """The threshold as a support; a share of no transactions is one, which nothing reaches."""
+        value = self.absolute if self.absolute is not None else self.relative * n_transactions if n_transactions else 1.0
         if value <= 0:
             raise ValueError("the threshold must be positive")
         return float(value)

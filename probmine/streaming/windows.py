@@ -85,8 +85,8 @@ def decayed(cells: DataFrame, half_life_seconds: float, watermark: str = "2 hour
 
 def decayed_batch(cells: DataFrame, half_life_seconds: float) -> DataFrame:
     """Batch twin of decayed."""
-    last = cells.groupBy("item").agg(F.max(F.col("ts").cast("double")).alias("last"))
-    weighted = cells.join(last, "item").select("item", "last", (F.col("p") * F.pow(F.lit(0.5), (F.col("last") - F.col("ts").cast("double")) / half_life_seconds)).alias("w"))
+    last = cells.groupBy("item").agg(F.max(F.col("ts").cast("timestamp").cast("double")).alias("last"))
+    weighted = cells.join(last, "item").select("item", "last", (F.col("p") * F.pow(F.lit(0.5), (F.col("last") - F.col("ts").cast("timestamp").cast("double")) / half_life_seconds)).alias("w"))
     return weighted.groupBy("item").agg(F.first("last").alias("ts"), F.sum("w").alias("score"))
 
 
