@@ -232,11 +232,44 @@ def traverse(words: np.ndarray, chances: np.ndarray, prior: np.ndarray) -> float
 
 
 def _blocks(docs: DataFrame) -> DataFrame:
-    """doc_id, held_out and text dealt into blocks of about BLOCK_BYTES."""
+    """Texts dealt into blocks of about BLOCK_BYTES: block, doc_ids, held, sizes and the texts, lower-cased, as one compressed blob.
+
+    A row has the texts that a batch has for a block; compression cuts what the shuffles move to about a third.
+    """
     size = docs.agg(F.sum(F.octet_length(F.col("text").cast("string")))).first()[0] or 0
     n = max(1, -(-size // BLOCK_BYTES))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), corpus.held_out("doc_id", MODULUS).alias("held_out"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    return rows.withColumn("block", F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(n)).cast("int")).repartition(int(n), "block")
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import zstandard
+
+        shrink = zstandard.ZstdCompressor(level=3).compress
+        for batch in batches:
+            data, bounds = corpus.text_bytes(batch.column(3))
+            raw = data.tobytes().translate(_LOWER)
+            blocks = batch.column(0).to_numpy(zero_copy_only=False)
+            ids, held = batch.column(1), batch.column(2)
+            order = np.argsort(blocks, kind="stable")
+            for at in np.split(order, np.flatnonzero(np.diff(blocks[order])) + 1):
+                if len(at):
+                    which = pa.array(at)
+                    blob = shrink(b"".join([raw[bounds[i] : bounds[i + 1]] for i in at.tolist()]))
+                    row = [pa.array([blocks[at[0]]], pa.int32()), *(pa.array([x.tolist()], pa.list_(t)) for x, t in ((ids.take(which), pa.int64()), (held.take(which), pa.bool_()), (np.diff(bounds)[at], pa.int64()))), pa.array([blob], pa.binary())]
+                    yield pa.RecordBatch.from_arrays(row, names=["block", "doc_ids", "held", "sizes", "blob"])
+
+    block = F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(n)).cast("int").alias("block")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    rows = rows.select(block, "doc_id", corpus.held_out("doc_id", MODULUS).alias("held"), "text")
+    return rows.mapInArrow(pack, "block int, doc_ids array<long>, held array<boolean>, sizes array<long>, blob binary").repartition(int(n), "block")
+
+
+def _texts(doc_ids: list, held: list, sizes: list, blob: bytes) -> Iterator[tuple[int | None, bool, list[bytes]]]:
+    """doc_id, held and words of each text of a packed row."""
+    import zstandard
+
+    raw, at = zstandard.ZstdDecompressor().decompress(blob), 0
+    for doc_id, out, n in zip(doc_ids, held, sizes):
+        yield doc_id, out, raw[at : at + n].split()
+        at += n
 
 
 def block_words(texts: DataFrame, classes: Classes) -> DataFrame:
@@ -245,9 +278,9 @@ def block_words(texts: DataFrame, classes: Classes) -> DataFrame:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[tuple[int, int], Counter] = {}
         for batch in batches:
-            for block, held, text in zip(*(batch.column(i).to_pylist() for i in range(3))):
-                words = text.encode().translate(_LOWER).split()
-                known.setdefault((block, -1 if held else classes.of(words)), Counter()).update(words)
+            for block, *row in zip(*(c.to_pylist() for c in batch.columns)):
+                for _, held, words in _texts(*row):
+                    known.setdefault((block, -1 if held else classes.of(words)), Counter()).update(words)
         for block, kind in list(known):
             seen = known.pop((block, kind))
             words, counts = list(seen), list(seen.values())
@@ -256,7 +289,7 @@ def block_words(texts: DataFrame, classes: Classes) -> DataFrame:
                 n = np.array(counts[low : low + 50_000], np.int64) * (kind >= 0)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), block, np.int32)), pa.array(np.full(len(part), kind, np.int8)), pa.array(part, pa.binary()).cast(pa.string()), pa.array(n)], names=["block", "class", "word", "n"])
 
-    return texts.select("block", "held_out", "text").mapInArrow(count, "block int, class tinyint, word string, n long")
+    return texts.mapInArrow(count, "block int, class tinyint, word string, n long")
 
 
 def report(docs: DataFrame) -> DataFrame:
@@ -304,12 +337,12 @@ def report(docs: DataFrame) -> DataFrame:
         seen = right_side.column("by_class").combine_chunks().flatten().to_numpy().reshape(-1, CLASSES)
         chances = stay * (np.maximum(seen - DISCOUNT, 0) / np.maximum(class_sum, 1) + class_left * right_side.column("rest").to_numpy()[:, None])
         rows = []
-        for text in left_side.column("text").to_pylist():
-            tokens = text.encode().translate(_LOWER).split()
-            at = np.fromiter(map(place, tokens), np.int64, len(tokens))
-            rows.append((len(tokens) + 1, int((c[at] > 0).sum()) + (ends > 0), n, float(b[at].sum()) + end_base, traverse(at, chances, prior) + end_score))
-        columns = [pa.array(x, t) for x, t in zip(zip(*rows) if rows else [[]] * 5, (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()))]
-        return pa.table([left_side.column("doc_id"), left_side.column("held_out"), *columns], names=names)
+        for row in zip(*(left_side.column(c).to_pylist() for c in ("doc_ids", "held", "sizes", "blob"))):
+            for doc_id, held, tokens in _texts(*row):
+                at = np.fromiter(map(place, tokens), np.int64, len(tokens))
+                rows.append((doc_id, held, len(tokens) + 1, int((c[at] > 0).sum()) + (ends > 0), n, float(b[at].sum()) + end_base, traverse(at, chances, prior) + end_score))
+        types = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
+        return pa.table([pa.array(x, t) for x, t in zip(zip(*rows) if rows else [[]] * len(types), types)], names=names)
 
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return texts.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(score, schema)
