@@ -16,8 +16,18 @@ def folder(spark: SparkSession) -> str:
     return named.rstrip("/")
 
 
+#: Drops a job's shuffle files when it ends; a session setting.
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def stored(df: DataFrame, name: str) -> DataFrame:
-    """Write and read back: cuts lineage and survives lost executors."""
-    path = f"{folder(df.sparkSession)}/probmine/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    """Write and read back: cuts lineage and survives lost executors. The job's shuffle files go when it ends."""
+    spark = df.sparkSession
+    path = f"{folder(spark)}/probmine/{name}-{uuid.uuid4().hex}"
+    before = spark.conf.get(_CLEANUP, "false")
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_CLEANUP, before)
+    return spark.read.schema(df.schema).parquet(path)
