@@ -298,10 +298,8 @@ def report(docs: DataFrame) -> DataFrame:
     classes = fit_classes(docs)
     texts = _blocks(docs)
     words = corpus.stored(block_words(texts, classes), "blockwords")
-    corpus.release_shuffles(spark)
     by_class = [F.sum(F.when(F.col("class") == g, F.col("n")).otherwise(0)).alias(f"c{g}") for g in range(CLASSES)]
     counts = corpus.stored(words.groupBy("word").agg(F.sum("n").alias("c"), *by_class), "vocabulary")
-    corpus.release_shuffles(spark)
     known = counts.where("c > 0")
     sums = known.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1)), *(F.coalesce(F.sum(f"c{g}"), F.lit(0)) for g in range(CLASSES)), *(F.count(F.when(F.col(f"c{g}") > 0, 1)) for g in range(CLASSES))).first()
     spoken, kinds = sums[:2]

@@ -35,19 +35,26 @@ def shared_folder(spark: SparkSession) -> str:
     return own.rstrip("/")
 
 
+#: Drops a job's shuffle files when it ends; a session setting.
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def stored(df: DataFrame, name: str) -> DataFrame:
-    """Write df as Parquet to the shared folder and read it back: cuts lineage, survives lost executors."""
+    """Write df as Parquet to the shared folder and read it back: cuts lineage, survives lost executors.
+
+    The job's shuffle files go when it ends, as nothing reads them again.
+    """
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/probmine/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(_CLEANUP, "false")
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_CLEANUP, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
-def release_shuffles(spark: SparkSession) -> None:
-    """Let the context cleaner drop shuffle files of finished jobs now rather than at the next full collection."""
-    spark.sparkContext._jvm.System.gc()
-
-
 def held_out(doc_id: str, modulus: int):
     """True where crc32 of the id's decimal text leaves no remainder; a null id counts as the empty text."""
     return (F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % modulus) == 0

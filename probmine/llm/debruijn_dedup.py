@@ -4,11 +4,12 @@ Windows of `width` words are the edges of a de Bruijn graph over words (from a w
 width - 1 words to its last). Two windows of different documents that are equal share, too, the
 sub-window of ANCHOR words with the smallest hash. So:
 
+0. A text that is a copy of a smaller id's is one span as a whole.
 1. Anchors. Each document gives the distinct hashes of its windows' smallest sub-windows: about one in
-   five words. A join keeps the anchors that occur in more than one document; a window without such an
+   four words. A join keeps the anchors that occur in more than one document; a window without such an
    anchor is no repeated edge.
 2. Edges. Documents that still have anchors give their windows on those anchors: the repeated edges
-   meet by two 64-bit hashes, and each gets the smallest id that has it.
+   meet by a 64-bit hash and 16 bits of another, and each gets the smallest id that has it.
 3. Compaction. Consecutive edges of a document with one source are a nonbranching path; a path becomes
    one span (first window, last window, source document).
 4. Coordinates. Spans go back to their document, and the words they cover leave.
@@ -36,7 +37,9 @@ from . import corpus
 from . import wordarrays as wa
 
 WIDTH = 13
-ANCHOR = 5
+ANCHOR = 6
+#: Last window of a span that covers a whole text.
+_ALL = (1 << 31) - 1
 _LAST = np.iinfo(np.int64).max
 
 
@@ -95,6 +98,17 @@ def anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
     return rows.select("key", "text").mapInArrow(run, "key long, anchor long")
 
 
+def key_facts(rows: DataFrame) -> DataFrame:
+    """For every key: texts (how many it has), and source: the smallest key with its text, if it has one text only.
+
+    Where the source is smaller the row is a copy: all its windows start there too, so it needs no edges.
+    """
+    prints = corpus.stored(rows.select("key", "tx", F.xxhash64(F.lit(7), "text").alias("ty")), "prints")
+    least = prints.groupBy("tx", "ty").agg(F.min("key").alias("source"))
+    marked = prints.join(least, ["tx", "ty"]).select("key", "tx", "source")
+    return corpus.stored(marked.groupBy("key").agg(F.min("source").alias("source"), F.countDistinct("tx").alias("texts")), "keys")
+
+
 def repeated_anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
     """key and the list of its anchors that occur in other documents too."""
     found = anchors(rows, width, anchor)
@@ -117,11 +131,12 @@ def edges(rows: DataFrame, shared: DataFrame, width: int, anchor: int) -> DataFr
             hit = _member(w.anchor, owner, known, known_owner)
             first_word = np.searchsorted(w.owner, np.arange(part.num_rows))
             o = owner[hit]
-            keys, tx = (part.column(k).to_numpy(zero_copy_only=False)[o] for k in (0, 1))
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(tx, pa.int64()), pa.array((w.at[hit] - first_word[o]).astype(np.int32)), pa.array(w.edge[hit]), pa.array(w.anchor[hit])], names=["key", "tx", "first", "a", "b"])
+            keys, tx = (part.column(k).to_numpy(zero_copy_only=False)[o] for k in (0, 1))  # tx is 0 where an id has one text
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(tx, pa.int64()), pa.array((w.at[hit] - first_word[o]).astype(np.int32)), pa.array(w.edge[hit]), pa.array(w.anchor[hit].astype(np.int16))], names=["key", "tx", "first", "a", "b"])
 
-    texts = rows.select("key", "tx", "text").join(shared, "key").select("key", "tx", "text", "shared")
-    return texts.mapInArrow(run, "key long, tx long, first int, a long, b long")
+    tx = F.when(F.col("texts") > 1, F.col("tx")).otherwise(F.lit(0)).alias("tx")
+    texts = rows.select("key", "tx", "text").join(shared, "key").select("key", tx, "text", "shared")
+    return texts.mapInArrow(run, "key long, tx long, first int, a long, b smallint")
 
 
 def _member(values: np.ndarray, owner: np.ndarray, known: np.ndarray, known_owner: np.ndarray) -> np.ndarray:
@@ -131,19 +146,19 @@ def _member(values: np.ndarray, owner: np.ndarray, known: np.ndarray, known_owne
 
 
 def repeated_spans(rows: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) -> DataFrame:
-    """key, tx and spans (first, last, source): runs of windows that start, too, in the document `source`, the smallest that has them."""
-    spark = rows.sparkSession
-    shared = corpus.stored(repeated_anchors(rows, width, anchor), "anchors")
-    corpus.release_shuffles(spark)
+    """key, tx (0: whichever text the key has) and spans (first, last, source): runs of windows that start, too, in the document `source`, the smallest that has them."""
+    keys = key_facts(rows)
+    own = keys.where("texts > 1 or source = key").select("key", "texts")
+    shared = corpus.stored(repeated_anchors(rows, width, anchor).join(own, "key"), "anchors")
     found = corpus.stored(edges(rows, shared, width, anchor), "edges")
-    corpus.release_shuffles(spark)
-    least = found.groupBy("a", "b").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low < high").select("a", "b", "low")
-    later = found.join(least, ["a", "b"]).where("low < key").select("key", "tx", "first", "low").distinct()
+    least = found.groupBy("a", "b").agg(F.min("key").alias("low"))
+    later = found.join(least, ["a", "b"]).where("low < key").select("key", "tx", "first", "low")
     # a path goes on while the next window starts one word later and has the same source
-    run = F.col("first") - F.row_number().over(W.partitionBy("key", "tx", "low").orderBy("first"))
+    run = F.col("first") - F.dense_rank().over(W.partitionBy("key", "tx", "low").orderBy("first"))
     paths = later.withColumn("run", run).groupBy("key", "tx", "low", "run").agg(F.min("first").alias("first"), F.max("first").alias("last"))
+    whole = keys.where("texts = 1 and source < key").select("key", F.lit(0).cast("long").alias("tx"), F.lit(0).alias("first"), F.lit(_ALL).alias("last"), F.col("source").alias("low"))
+    paths = paths.select("key", "tx", "first", "last", "low").unionByName(whole)
     spans = corpus.stored(paths.groupBy("key", "tx").agg(F.array_sort(F.collect_list(F.struct("first", "last", F.col("low").alias("source")))).alias("spans")), "spans")
-    corpus.release_shuffles(spark)
     return spans
 
 
@@ -158,7 +173,7 @@ def report(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) -> DataFra
             for text, spans in zip(batch.column(1).to_pylist(), batch.column(2)):
                 words = (text or "").encode().split()
                 gone = 0
-                if spans.is_valid:
+                if spans.is_valid and len(words) >= width:
                     hit = np.zeros(len(words), bool)
                     for first, last in zip(*(spans.values.field(k).to_numpy(zero_copy_only=False).tolist() for k in (0, 1))):
                         hit[first : last + width] = True
@@ -169,5 +184,6 @@ def report(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) -> DataFra
                 digests.append(hashlib.sha256(b" ".join(words)).hexdigest())
             yield pa.RecordBatch.from_arrays([ids, pa.array(totals, pa.int64()), pa.array(removed, pa.int64()), pa.array(digests, pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
-    joined = rows.join(found, ["key", "tx"], "left").select("doc_id", "text", "spans")
+    spans = found.select("key", F.col("tx").alias("of"), "spans")
+    joined = rows.join(spans, (rows["key"] == spans["key"]) & ((F.col("of") == 0) | (F.col("of") == F.col("tx"))), "left").select("doc_id", "text", "spans")
     return joined.mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
