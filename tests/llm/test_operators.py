@@ -230,15 +230,15 @@ def test_automaton_is_a_distribution():
                     counts[k, int.from_bytes(x[i - k + 1 : i + 1], "big")] += 1
     table = pa.table({"k": [k for k, _ in counts], "gram": [g for _, g in counts], "n": list(counts.values())})
     a = backoff_lm.Automaton(table)
-    # after the root, and after "a": the next byte's probabilities sum to one
-    every = [bytes([c]) for c in range(256) if c != 32]
+    # the probabilities of a word's first byte, or of its end, sum to one
+    every = [bytes([c]) for c in range(256)]
     first = {w: backoff_lm._spelled([w]) for w in every}
     total = 0.0
     for w, (data, depth) in first.items():
         grams = [backoff_lm._keys(data, k)[1:] for k in range(a.order + 1)]
         valid = [depth[1:] >= k - 1 for k in range(a.order + 1)]
         total += 10 ** a._follow(grams, valid, a.order)[0]
-    assert 0.97 < total <= 1.0 + 1e-9  # the rest is an empty word
+    assert total == pytest.approx(1.0)
     assert a.spell([b"ab"])[0] > a.spell([b"zz"])[0]
 
 
