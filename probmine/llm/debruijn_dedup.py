@@ -113,6 +113,7 @@ def repeated_anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
     """key and the list of its anchors that occur in other documents too."""
     found = anchors(rows, width, anchor)
     shared = found.groupBy("anchor").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low < high").select("anchor")
+    shared = corpus.stored(shared, "shared")  # so that the join below has plain exchanges on both sides, whose hot keys Spark can split
     return found.join(shared, "anchor", "left_semi").groupBy("key").agg(F.collect_set("anchor").alias("shared"))
 
 
@@ -151,7 +152,8 @@ def repeated_spans(rows: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) ->
     own = keys.where("texts > 1 or source = key").select("key", "texts")
     shared = corpus.stored(repeated_anchors(rows, width, anchor).join(own, "key"), "anchors")
     found = corpus.stored(edges(rows, shared, width, anchor), "edges")
-    least = found.groupBy("a", "b").agg(F.min("key").alias("low"))
+    least = found.groupBy("a", "b").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low < high").select("a", "b", "low")
+    least = corpus.stored(least, "sources")
     later = found.join(least, ["a", "b"]).where("low < key").select("key", "tx", "first", "low")
     # a path goes on while the next window starts one word later and has the same source
     run = F.col("first") - F.dense_rank().over(W.partitionBy("key", "tx", "low").orderBy("first"))
