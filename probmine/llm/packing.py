@@ -16,6 +16,7 @@ an empty table gives no pieces.
 from __future__ import annotations
 
 import re
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -42,6 +43,36 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def _byte_letters() -> dict[int, str]:
+    """The letter that a byte-level vocabulary writes for each byte: printable Latin-1 for itself, the others from U+0100 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(rest)}
+
+
+class _Pieces(dict):
+    """Ids of a piece of a word, from the tokenizer's model."""
+
+    def __init__(self, model):
+        self._model, self._letter = model, _byte_letters().__getitem__
+
+    def __missing__(self, piece: str) -> bytes:
+        ids = [t.id for t in self._model.tokenize("".join(map(self._letter, piece.encode())))]
+        self[piece] = raw = struct.pack(f"<{len(ids)}I", *ids)
+        return raw
+
+
+class _Words(dict):
+    """Ids of a word, by its pieces."""
+
+    def __init__(self, pieces: _Pieces):
+        self._pieces = pieces
+
+    def __missing__(self, word: str) -> bytes:
+        self[word] = raw = b"".join(map(self._pieces.__getitem__, _PIECES.findall(word)))
+        return raw
+
+
 class WordTokenizer:
     """Ids of texts as little-endian 32-bit bytes, by way of remembered words."""
 
@@ -52,27 +83,8 @@ class WordTokenizer:
         from tokenizers import Tokenizer
 
         self._whole = Tokenizer.from_file(path)
-        vocabulary = self._whole.get_vocab()
-        self._closes = np.zeros(max(vocabulary.values()) + 1, bool)
-        self._closes[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
-        self._words: dict[str, bytes] = {}
-        self._pieces: dict[str, bytes] = {}
-
-    def _learn(self, words: list[str]) -> None:
-        split = {w: _PIECES.findall(w) for w in words}
-        fresh = list({p for pieces in split.values() for p in pieces if p not in self._pieces})
-        for low in range(0, len(fresh), 2000):
-            part = fresh[low : low + 2000]
-            ids = np.array(self._whole.encode(" ".join(part), add_special_tokens=False).ids, np.uint32)
-            ends = np.flatnonzero(self._closes[ids]) + 1
-            if len(ends) != len(part) or (len(ends) and ends[-1] != len(ids)):
-                raise ValueError("pieces and ids don't match")
-            raw, begin = ids.astype("<u4").tobytes(), 0
-            for piece, end in zip(part, ends.tolist()):
-                self._pieces[piece] = raw[4 * begin : 4 * end]
-                begin = end
-        for w, pieces in split.items():
-            self._words[w] = b"".join([self._pieces[p] for p in pieces])
+        self._pieces = _Pieces(self._whole.model)
+        self._words = _Words(self._pieces)
 
     def encode(self, texts: list[str]) -> list[bytes]:
         if len(self._words) > REMEMBERED:
@@ -82,14 +94,8 @@ class WordTokenizer:
         for text in texts:
             if _SPECIAL in text or not _PLAIN.fullmatch(text):
                 out.append(np.array(self._whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes())
-                continue
-            words = text.lower().split()
-            known = self._words
-            try:
-                out.append(b"".join(map(known.__getitem__, words)))
-            except KeyError:
-                self._learn([w for w in set(words) if w not in known])
-                out.append(b"".join(map(known.__getitem__, words)))
+            else:
+                out.append(b"".join(map(self._words.__getitem__, text.lower().split())))
         return out
 
 
