@@ -95,69 +95,134 @@ def report(docs: DataFrame, width: int = 3, strip_marks: bool = False) -> DataFr
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-#: Of `deduplicated`: two 64-bit fingerprints of word pairs, cut into tables of 32 bits each; most differing bits of a link.
-PAIR_WIDTH = 2
-TABLE_BITS = 32
-#: 128 bits differ in about 128 * acos(s) / pi places at cosine s; this is s = 0.8.
-LINK_BITS = 26
-
-
-def _wide(text: str) -> tuple[int, int, int]:
-    words = _clean(text, True).split()
-    n = max(1, len(words) - PAIR_WIDTH + 1)
-    found = []
-    shingles = [b" ".join(words[i : i + PAIR_WIDTH]) for i in range(n)] if words else []
-    for seed in (SEED, SEED + 1):
-        ones = np.zeros(BITS, np.int64)
-        for low in range(0, len(shingles), _BLOCK):
-            part = shingles[low : low + _BLOCK]
-            h = np.fromiter((xxhash.xxh64_intdigest(x, seed) for x in part), np.uint64, len(part))
-            ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-        found.append(int(np.packbits(2 * ones > len(shingles), bitorder="little").view(np.int64)[0]) if shingles else 0)
-    return found[0], found[1], xxhash.xxh64_intdigest(b" ".join(words), SEED)
+#: Of `deduplicated`: words of a shingle, least Jaccard of a link, tables and the minima that make a table's key.
+SHINGLE = 5
+LEAST_JACCARD = 0.8
+TABLES = 32
+ROWS = 5
+_MASKS = np.random.Generator(np.random.PCG64(7)).integers(0, 1 << 32, (TABLES * ROWS, 1), np.uint32)
+_FACTORS = np.random.Generator(np.random.PCG64(8)).integers(0, 1 << 31, (TABLES * ROWS, 1), np.uint32) * np.uint32(2) + np.uint32(1)
+
+
+def shingle_sets(cleaned: list[bytes]) -> list[np.ndarray]:
+    """Sorted distinct hashes of each text's runs of SHINGLE words; a shorter text is one run, none has none."""
+    bounds = np.zeros(len(cleaned) + 1, np.int64)
+    np.cumsum(np.fromiter(map(len, cleaned), np.int64, len(cleaned)), out=bounds[1:])
+    data = np.frombuffer(b"".join(cleaned), np.uint8)
+    starts, ends, owner = wa.word_bounds(data, bounds)
+    words = wa.RangeHash(data).of(starts, ends)
+    at, grams = wa.window_hashes(words, owner, SHINGLE)
+    of = np.searchsorted(owner[at], np.arange(len(cleaned) + 1))
+    found = [np.unique(grams[a:b]) for a, b in zip(of, of[1:])]
+    first = np.searchsorted(owner, np.arange(len(cleaned) + 1))
+    for i in np.flatnonzero((np.diff(first) > 0) & (np.diff(of) == 0)).tolist():
+        found[i] = np.array([xxhash.xxh64_intdigest(b" ".join(cleaned[i].split()), SEED)], np.uint64)
+    return found
+
+
+def table_keys(shingles: np.ndarray) -> np.ndarray:
+    """One key a table: two texts share a table's minima with probability Jaccard ** ROWS."""
+    low = shingles.astype(np.uint32)
+    least = np.full(TABLES * ROWS, (1 << 32) - 1, np.uint32)
+    for at in range(0, len(low), _BLOCK):
+        least = np.minimum(least, ((low[None, at : at + _BLOCK] ^ _MASKS) * _FACTORS).min(axis=1))
+    key = np.arange(TABLES, dtype=np.uint64)
+    for column in least.reshape(TABLES, ROWS).T:
+        key = wa.mixed(key * np.uint64(0xD6E8FEB86659FD93) + column)
+    return key.view(np.int64)
+
+
+_NO_KEYS = np.zeros(0, np.int64)
+
+
+def _identity(cleaned: bytes) -> tuple[int, int]:
+    line = b" ".join(cleaned.split())
+    return tuple(np.array([xxhash.xxh64_intdigest(line, s) for s in (SEED, SEED + 1)], np.uint64).view(np.int64).tolist())
 
 
 def wide_prints(docs: DataFrame) -> DataFrame:
-    """doc_id, two fingerprints of word pairs (marks and case aside) and a hash of the normalised text."""
+    """doc_id, two hashes of the normalised text (marks and case aside), the number of its shingles and its table keys."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in corpus.slices(batches):
+            cleaned = [_clean(t or "", True) for t in batch.column(1).to_pylist()]
+            sets = shingle_sets(cleaned)
+            same = np.array([_identity(c) for c in cleaned], np.int64).reshape(-1, 2)
+            keys = [table_keys(x) if len(x) else _NO_KEYS for x in sets]
+            offsets = np.cumsum([0, *map(len, keys)]).astype(np.int32)
+            keys = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([_NO_KEYS, *keys])))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(same[:, 0]), pa.array(same[:, 1]), pa.array([len(x) for x in sets], pa.int64()), keys], names=["doc_id", "same", "also", "size", "keys"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, same long, also long, size long, keys array<long>")
+
+
+def text_sets(docs: DataFrame, texts: DataFrame, ids: DataFrame) -> DataFrame:
+    """first and its shingle hashes as bytes, for the texts of `ids`."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in corpus.slices(batches):
+            cleaned = [_clean(t or "", True) for t in batch.column(1).to_pylist()]
+            same = np.array([_identity(c) for c in cleaned], np.int64).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(same[:, 0]), pa.array(same[:, 1]), pa.array([x.tobytes() for x in shingle_sets(cleaned)], pa.binary())], names=["first", "same", "also", "shingles"])
+
+    wanted = texts.select("first", "same", "also").join(ids, "first", "left_semi")
+    rows = docs.select(F.col("doc_id").cast("long").alias("first"), F.col("text").cast("string").alias("text")).join(ids, "first", "left_semi")
+    found = rows.mapInArrow(run, "first long, same long, also long, shingles binary")
+    # a repeated row gives its set once
+    return found.join(wanted, ["first", "same", "also"]).groupBy("first", "same", "also").agg(F.first("shingles").alias("shingles")).select("first", "shingles")
+
+
+def verified(pairs: DataFrame, docs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The (u, v) whose texts' sets of shingles have a Jaccard of at least LEAST_JACCARD."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = [_wide(t or "") for t in batch.column(1).to_pylist()]
-            columns = [pa.array([r[k] for r in rows], pa.int64()) for k in (0, 1)]
-            exact = pa.array(np.array([r[2] for r in rows], np.uint64).view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns, exact], names=["doc_id", "f0", "f1", "same"])
+            keep = []
+            for a, b in zip(batch.column(2), batch.column(3)):
+                a, b = (np.frombuffer(x.as_buffer(), np.uint64) for x in (a, b))
+                both = len(np.intersect1d(a, b, assume_unique=True))
+                keep.append(both >= LEAST_JACCARD * (len(a) + len(b) - both) - 1e-9)
+            yield batch.filter(pa.array(keep, pa.bool_())).select([0, 1])
+
+    ids = corpus.stored(pairs.select(F.explode(F.array("u", "v")).alias("first")).distinct(), "paired")
+    sets = corpus.stored(text_sets(docs, texts, ids), "sets")
+    left, right = (sets.select(F.col("first").alias(n), F.col("shingles").alias(n + "s")) for n in ("u", "v"))
+    return corpus.stored(pairs.join(left, "u").join(right, "v").select("u", "v", "us", "vs").mapInArrow(run, "u long, v long").distinct(), "verified")
+
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, f0 long, f1 long, same long")
+def _alike_sizes(a: str, b: str):
+    """False where two sets are too unlike in size for a link."""
+    return F.least(a, b) >= F.lit(LEAST_JACCARD) * F.greatest(a, b) - F.lit(1e-6)
 
 
-def near_links(texts: DataFrame) -> DataFrame:
-    """(u, v) of ids `first` whose texts' fingerprints meet in a table's ball and differ in at most LINK_BITS bits."""
-    half = [F.shiftright(F.col(f), 32 * k).bitwiseAND(F.lit(0xFFFFFFFF)) for f in ("f0", "f1") for k in (0, 1)]
-    # a table's key: its number above the 32 bits
-    tables = F.array(*(h.bitwiseOR(F.lit(t << TABLE_BITS).cast("long")) for t, h in enumerate(half)))
-    flips = F.array(*(F.lit(0 if b < 0 else 1 << b).cast("long") for b in range(-1, TABLE_BITS)))
-    met = texts.select("first", F.explode(tables).alias("key")).select("first", "key", F.explode(flips).alias("flip")).select("first", F.col("key").bitwiseXOR(F.col("flip")).alias("key"))
-    least = met.groupBy("key").agg(F.min("first").alias("v"), F.max("first").alias("top")).where("v < top").select("key", "v")
-    pairs = met.join(least, "key").where("first > v").select(F.col("first").alias("u"), "v").distinct()
-    left = texts.select(F.col("first").alias("u"), F.col("f0").alias("a0"), F.col("f1").alias("a1"))
-    right = texts.select(F.col("first").alias("v"), F.col("f0").alias("b0"), F.col("f1").alias("b1"))
-    apart = F.bit_count(F.col("a0").bitwiseXOR(F.col("b0"))) + F.bit_count(F.col("a1").bitwiseXOR(F.col("b1")))
-    return pairs.join(left, "u").join(right, "v").where(apart <= LINK_BITS).select("u", "v")
+def met_members(texts: DataFrame) -> DataFrame:
+    """key, first, size of the texts that meet another one at a key, with v and v_size of the key's smallest id."""
+    met = texts.select("first", "size", F.explode("keys").alias("key"))
+    least = met.groupBy("key").agg(F.min(F.struct("first", "size")).alias("least"), F.max("first").alias("top")).where("least.first < top")
+    return met.join(least.select("key", F.col("least.first").alias("v"), F.col("least.size").alias("v_size")), "key")
+
+
+def near_links(texts: DataFrame, docs: DataFrame) -> DataFrame:
+    """(u, v) of ids `first` with a Jaccard of at least LEAST_JACCARD; v is the smallest id at a key of u."""
+    met = corpus.stored(met_members(texts), "met")
+    pairs = met.where("first > v").where(_alike_sizes("size", "v_size")).select(F.col("first").alias("u"), "v").distinct()
+    return verified(corpus.stored(pairs, "pairs"), docs, texts)
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:
     """The documents without near copies: of each group the one with the smallest id stays.
 
-    Texts equal but for case and marks are one text from the start. Others link when a 32-bit quarter of
-    their fingerprints differs in at most two bits and the whole 128 bits in at most LINK_BITS. Texts
+    Texts equal but for case and marks are one text from the start. Others link when their sets of
+    SHINGLE-word runs have a Jaccard of at least LEAST_JACCARD; every link is verified. Candidates meet
+    at one of TABLES keys, which a pair at just that Jaccard misses with probability 3e-6. Texts
     without words aren't copies of each other; rows without an id stay; rows equal in id and text leave one.
     """
-    prints = corpus.stored(wide_prints(docs).where("doc_id is not null"), "wide")
-    worded = prints.where(F.col("same") != F.lit(_EMPTY))
-    texts = corpus.stored(worded.groupBy("f0", "f1", "same").agg(F.min("doc_id").alias("first")), "texts")
-    roots = components.stars(near_links(texts))
+    prints = corpus.stored(wide_prints(docs.where("doc_id is not null")), "wide")
+    worded = prints.where("size > 0")
+    texts = corpus.stored(worded.groupBy("same", "also").agg(F.min("doc_id").alias("first"), F.first("size").alias("size"), F.first("keys").alias("keys")), "texts")
+    roots = components.stars(near_links(texts, docs.where("doc_id is not null")))
     gone_texts = texts.join(roots.select(F.col("u").alias("first")).distinct(), "first", "left_semi").select("first")
-    named = worded.join(texts, ["f0", "f1", "same"]).select("doc_id", "first")
+    named = worded.select("doc_id", "same", "also").join(texts.select("same", "also", "first"), ["same", "also"]).select("doc_id", "first")
     gone = named.where("doc_id > first").select("doc_id").unionByName(gone_texts.select(F.col("first").alias("doc_id")))
     # an id with several texts goes only if all of them go
     rows = named.groupBy("doc_id").agg(F.countDistinct("first").alias("texts"), F.count(F.lit(1)).alias("rows"))
@@ -166,6 +231,3 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     if rows.where("rows > 1").limit(1).count():
         kept = kept.dropDuplicates(["doc_id", "text"])
     return kept
-
-
-_EMPTY = int(np.array([xxhash.xxh64_intdigest(b"", SEED)], np.uint64).view(np.int64)[0])
