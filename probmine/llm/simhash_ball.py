@@ -100,6 +100,8 @@ SHINGLE = 5
 LEAST_JACCARD = 0.8
 TABLES = 32
 ROWS = 5
+#: Members of a key in one block where all of its pairs are compared.
+PAIR_BLOCK = 512
 _MASKS = np.random.Generator(np.random.PCG64(7)).integers(0, 1 << 32, (TABLES * ROWS, 1), np.uint32)
 _FACTORS = np.random.Generator(np.random.PCG64(8)).integers(0, 1 << 31, (TABLES * ROWS, 1), np.uint32) * np.uint32(2) + np.uint32(1)
 
@@ -202,11 +204,36 @@ def met_members(texts: DataFrame) -> DataFrame:
     return met.join(least.select("key", F.col("least.first").alias("v"), F.col("least.size").alias("v_size")), "key")
 
 
+def open_pairs(met: DataFrame, roots: DataFrame) -> DataFrame:
+    """All (u, v) that meet at a key, aren't yet in one component (u, v of `roots`) and haven't been compared with its smallest id.
+
+    In a key only the texts outside its largest component are compared with the others, in blocks
+    of PAIR_BLOCK by PAIR_BLOCK texts that are dealt over the cluster.
+    """
+    rooted = met.join(roots.select(F.col("u").alias("first"), F.col("v").alias("root")), "first", "left").withColumn("root", F.coalesce("root", "first"))
+    parts = rooted.groupBy("key", "root").agg(F.count(F.lit(1)).alias("n"))
+    several = parts.groupBy("key").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.count(F.lit(1)).alias("parts"), F.sum("n").alias("n"), F.max("n").alias("most")).where("parts > 1")
+    several = several.select("key", "main", F.ceil(F.col("n") / PAIR_BLOCK).alias("across"), F.ceil((F.col("n") - F.col("most")) / PAIR_BLOCK).alias("down"))
+    rest = corpus.stored(rooted.join(several, "key"), "rest")
+    at = lambda blocks: F.pmod(F.xxhash64("first"), F.col(blocks))
+    outside = rest.where("root != main").select("key", at("down").alias("i"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("across") - 1)).alias("j"), F.col("first").alias("a"), F.col("root").alias("a_root"), F.col("size").alias("a_size"), F.col("v").alias("least"))
+    inside = rest.select("key", F.explode(F.sequence(F.lit(0).cast("long"), F.col("down") - 1)).alias("i"), at("across").alias("j"), F.col("first").alias("b"), F.col("root").alias("b_root"), F.col("size").alias("b_size"), (F.col("root") == F.col("main")).alias("in_main"))
+    pairs = outside.join(inside, ["key", "i", "j"]).where("a_root != b_root and (in_main or a > b) and a != least and b != least").where(_alike_sizes("a_size", "b_size"))
+    return corpus.stored(pairs.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "open")
+
+
 def near_links(texts: DataFrame, docs: DataFrame) -> DataFrame:
-    """(u, v) of ids `first` with a Jaccard of at least LEAST_JACCARD; v is the smallest id at a key of u."""
+    """(u, v) of ids `first`: links of Jaccard at least LEAST_JACCARD that have the components of all such pairs that share a key.
+
+    First each text is compared with the smallest id at each of its keys; then all pairs of a key that
+    aren't in one component by then.
+    """
     met = corpus.stored(met_members(texts), "met")
     pairs = met.where("first > v").where(_alike_sizes("size", "v_size")).select(F.col("first").alias("u"), "v").distinct()
-    return verified(corpus.stored(pairs, "pairs"), docs, texts)
+    links = verified(corpus.stored(pairs, "pairs"), docs, texts)
+    roots = components.stars(links)
+    more = open_pairs(met, roots)
+    return roots.unionByName(verified(more, docs, texts)) if more.limit(1).count() else roots
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:

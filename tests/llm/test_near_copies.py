@@ -2,7 +2,9 @@
 
 import random
 
-from probmine.llm import simhash_ball
+from pyspark.sql import functions as F
+
+from probmine.llm import components, simhash_ball
 
 from .corpora import frame
 
@@ -52,3 +54,12 @@ def _variants(rng, n):
 def test_added_cut_and_edited_copies(spark):
     data = _variants(random.Random(3), 30)
     assert {r.doc_id for r in simhash_ball.deduplicated(frame(spark, data)).collect()} == _kept(data)
+
+
+def test_all_links_of_a_crowded_key_are_found(spark, monkeypatch):
+    monkeypatch.setattr(simhash_ball, "PAIR_BLOCK", 7, raising=False)
+    data = [_row(-1, "a lone text " * 3)] + _variants(random.Random(4), 12)
+    docs = frame(spark, data)
+    prints = simhash_ball.wide_prints(docs).withColumnRenamed("doc_id", "first")
+    roots = components.stars(simhash_ball.near_links(prints.withColumn("keys", F.array(F.lit(1).cast("long"))), docs))
+    assert {i for i, *_ in data} - {r.u for r in roots.collect()} == _kept(data)
