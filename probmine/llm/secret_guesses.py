@@ -7,7 +7,10 @@ and each further segment costs a factor of its rank, so that many cheap pieces d
 
 Base kinds: assign, access, hex. The method adds kind `guessed`: values of wider credential contexts
 (pwd, passphrase, bearer, credential, private key, login phrases) and values after a base cue with an
-unusual separator, where the cheapest guess takes at least 10**MIN_LOG10_GUESSES guesses.
+unusual separator, where the cheapest guess takes at least 10**MIN_LOG10_GUESSES guesses; and any value
+of those contexts that reaches past a base span it overlaps. A run of letters in one case that could be
+spoken is a guess from a dictionary of 10**WORD_LOG10_GUESSES words. After a mere blank or "is", a value
+of nothing but such runs and marks between them is prose.
 
 Defined results: null or empty text has no spans; repeated rows give equal rows; a value longer
 than MAX_DP characters is cut into pieces of that length whose costs add up.
@@ -27,6 +30,7 @@ from .spans import Span
 BASE_KINDS = ["assign", "access", "hex"]
 KINDS = [*BASE_KINDS, "guessed"]
 MIN_LOG10_GUESSES = 8.0
+WORD_LOG10_GUESSES = 7.0
 MAX_DP = 64
 
 #: Common passwords and words by rank.
@@ -49,9 +53,13 @@ _ASSIGN_CUES = ("passw", "secret", "token", "apikey", "api_key")
 _WIDER_CUES = ("pwd", "passw", "passphrase", "pass ", "pass:", "pass=", "pass'", 'pass"', "pass-", "pin", "credential", "bearer", "auth", "key", "secret", "token")
 _WIDER = re.compile(
     r"""(?<![A-Za-z])(?:pwd|pass(?:word|wd|phrase)?|pin[ _-]?code|credentials?|bearer|auth(?:orization)?|(?:private|access|client|secret|api)[ _-]?(?:key|secret|token)|secret|token)"""
-    r"""["']?\x20*(?::=|=>|->|[:=]|\x20is\x20|\x20)\x20*["'<(]?([!-~]{6,})""",
+    r"""["']?(\x20*(?::=|=>|->|[:=]|\x20is\x20|\x20)\x20*)(["'<(]?)([!-~]{6,})""",
     re.I | re.A,
 )
+#: A whole run of letters in one case, or capitalised, with a vowel and fewer than six consonants in a row.
+_SPOKEN = r"(?<![A-Za-z])(?=[A-Za-z]*[AEIOUYaeiouy])(?![A-Za-z]*[B-DF-HJ-NP-TV-XZb-df-hj-np-tv-xz]{6})(?:[A-Z]?[a-z]+|[A-Z]+)(?![A-Za-z])"
+_WORD = re.compile(_SPOKEN)
+_PROSE = re.compile(rf"{_SPOKEN}(?:[-'/&.,;:]+{_SPOKEN})*")
 _DATES = [(re.compile(p), math.log10(g)) for p, g in ((r"(?:19|20)[0-9]{2}[-/.]?(?:0[1-9]|1[0-2])[-/.]?(?:0[1-9]|[12][0-9]|3[01])", 365 * 120), (r"(?:0[1-9]|[12][0-9]|3[01])[-/.]?(?:0[1-9]|1[0-2])[-/.]?(?:19|20)?[0-9]{2}", 365 * 120), (r"(?:19|20)[0-9]{2}", 120))]
 
 
@@ -94,6 +102,8 @@ def _bounded_cost(value: str) -> float:
                 cased = value[i : i + size]
                 cost = here + step + math.log10(rank + 1) + (0.3 if cased != part else 0) + (0.3 if part not in _RANK else 0)
                 best[i + size] = min(best[i + size], cost)
+        if m := _WORD.match(value, i):
+            best[m.end()] = min(best[m.end()], here + step + WORD_LOG10_GUESSES + (0.3 if m.group() != low[i : m.end()] else 0))
         for pattern, guesses in _DATES:
             if m := pattern.match(value, i):
                 best[m.end()] = min(best[m.end()], here + step + guesses)
@@ -126,12 +136,16 @@ def find(text: str) -> tuple[list[Span], list[Span]]:
     base += [("hex", m.start(), m.end()) for m in _HEX.finditer(text)]
     added = []
     for m in _WIDER.finditer(text) if any(cue in low for cue in _WIDER_CUES) else ():
-        value = m.group(1).rstrip("\"'>),.;:!?")
-        start, end = m.start(1), m.start(1) + len(value)
-        if len(value) < 6 or any(start < b and a < end for _, a, b in base):
+        value = m.group(3)
+        if m.group(2) in ("'", '"') and m.group(2) in value:
+            value = value[: value.rindex(m.group(2))]
+        value = value.rstrip("\"'>),.;:!?")
+        start, end = m.start(3), m.start(3) + len(value)
+        if len(value) < 6 or any(a <= start and end <= b for _, a, b in base):
             continue
-        mixed = any(c.isdigit() for c in value) and any(c.isalpha() for c in value)
-        if mixed and guess_cost(value) >= MIN_LOG10_GUESSES:
+        past_base = any(start < b and a < end for _, a, b in base)
+        prose = m.group(1).strip() in ("", "is") and _PROSE.fullmatch(value)
+        if past_base or not prose and guess_cost(value) >= MIN_LOG10_GUESSES:
             added.append(("guessed", start, end))
     return base, added
 
