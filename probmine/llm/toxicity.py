@@ -4,7 +4,8 @@
 2. Spans that may hide words (letters among digits or signs, a letter three or more times in a row,
    single characters with separators between them) become lattices: a character stands for itself or
    for the letters it may replace, a run for one or two of its letter, separators vanish. The Viterbi
-   path under trigram costs plus channel costs is the restored span; all other text has one path.
+   path under trigram costs plus channel costs is the restored span; all other text has one path. Every
+   text is searched for such spans; a plain word before a final "!" stays beside its restored form.
 3. Restored texts are scored by a logistic model over words and word beginnings that tell toxic from
    other labelled training documents.
 
@@ -46,7 +47,6 @@ _SIGNS = re.escape("".join(LOOKALIKES))
 _SUSPECT = re.compile(
     rf"(?<!\S)(?=[{_SIGNS}]*[a-z])[a-z]*[{_SIGNS}][a-z{_SIGNS}]*[a-z][a-z{_SIGNS}]*|(?<!\S)[a-z]{{2,}}[{_SIGNS}][a-z{_SIGNS}]*|[a-z]*([a-z])\1\1[a-z]*|(?<!\S)[a-z{_SIGNS}](?:[{re.escape(_SEPARATORS)}][a-z{_SIGNS}]){{2,}}(?![^\s.,;:!?])"
 )
-_ANCHOR = re.compile(rf"[a-z][{_SIGNS}][a-z]|(?<!\S)[{_SIGNS}]+[a-z]|[a-z][@$0-9](?!\S)|([a-z])\1\1|(?<!\S)\w[{re.escape(_SEPARATORS)}]\w[{re.escape(_SEPARATORS)}]\w(?!\w)")
 
 _SYMBOLS = 28  # a to z, other, boundary
 _CODE = np.full(256, 26, np.uint8)
@@ -131,12 +131,13 @@ class Restorer:
         if span not in self.seen:
             if len(self.seen) > REMEMBERED:
                 self.seen.clear()
-            self.seen[span] = decode(span, self.costs)
+            found = decode(span, self.costs)
+            # "!" after a plain word may be a letter or a mark: both readings stay
+            self.seen[span] = f"{found} {span}" if found != span and span[-1] == "!" and span.rstrip("!").isalpha() else found
         return self.seen[span]
 
     def __call__(self, text: str) -> str:
-        low = text.lower()
-        return _SUSPECT.sub(self._span, low) if _ANCHOR.search(low) else low
+        return _SUSPECT.sub(self._span, text.lower())
 
 
 _STRIP = ".,;:!?\"'()[]{}*#$%&|<>-"
