@@ -17,6 +17,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -101,7 +102,7 @@ LEAST_JACCARD = 0.8
 TABLES = 32
 ROWS = 5
 #: Members of a key in one block where all of its pairs are compared.
-PAIR_BLOCK = 512
+PAIR_BLOCK = 128
 _MASKS = np.random.Generator(np.random.PCG64(7)).integers(0, 1 << 32, (TABLES * ROWS, 1), np.uint32)
 _FACTORS = np.random.Generator(np.random.PCG64(8)).integers(0, 1 << 31, (TABLES * ROWS, 1), np.uint32) * np.uint32(2) + np.uint32(1)
 
@@ -158,14 +159,14 @@ def wide_prints(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, same long, also long, size long, keys array<long>")
 
 
-def text_sets(docs: DataFrame, texts: DataFrame, ids: DataFrame) -> DataFrame:
-    """first and its shingle hashes as bytes, for the texts of `ids`."""
+def text_sets(docs: DataFrame, texts: DataFrame, ids: DataFrame, kind: str = "uint64") -> DataFrame:
+    """first and its shingle hashes (all or the low bits) as bytes, for the texts of `ids`."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in corpus.slices(batches):
             cleaned = [_clean(t or "", True) for t in batch.column(1).to_pylist()]
             same = np.array([_identity(c) for c in cleaned], np.int64).reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(same[:, 0]), pa.array(same[:, 1]), pa.array([x.tobytes() for x in shingle_sets(cleaned)], pa.binary())], names=["first", "same", "also", "shingles"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(same[:, 0]), pa.array(same[:, 1]), pa.array([x.astype(kind).tobytes() for x in shingle_sets(cleaned)], pa.binary())], names=["first", "same", "also", "shingles"])
 
     wanted = texts.select("first", "same", "also").join(ids, "first", "left_semi")
     rows = docs.select(F.col("doc_id").cast("long").alias("first"), F.col("text").cast("string").alias("text")).join(ids, "first", "left_semi")
@@ -204,22 +205,56 @@ def met_members(texts: DataFrame) -> DataFrame:
     return met.join(least.select("key", F.col("least.first").alias("v"), F.col("least.size").alias("v_size")), "key")
 
 
-def open_pairs(met: DataFrame, roots: DataFrame) -> DataFrame:
-    """All (u, v) that meet at a key, aren't yet in one component (u, v of `roots`) and haven't been compared with its smallest id.
+def _block_pairs(block: pa.Table) -> pa.Table:
+    """(u, v) of a block's outside and inside texts that may link: low bits in common are at least as many as hashes."""
+    column = lambda t, c: t.column(c).to_numpy()
+    tables = lambda t: t.column("keys").combine_chunks().flatten().to_numpy().reshape(len(t), -1)
+    lows = lambda t: [np.frombuffer(x.as_buffer(), np.uint32) for x in t.column("low")]
+    outside = block.filter(block.column("outside"))
+    inside = block.filter(pa.compute.invert(block.column("outside")))
+    u, v = [], []
+    if len(outside) and len(inside):
+        first, root, size, keys, main = column(inside, "first"), column(inside, "root"), column(inside, "size"), tables(inside), inside.column("in_main").to_numpy()
+        low = lows(inside)
+        key = column(block, "key")[0]
+        for a, a_root, a_size, a_keys, a_low in zip(column(outside, "first"), column(outside, "root"), column(outside, "size"), tables(outside), lows(outside)):
+            fit = (root != a_root) & (main | (first < a)) & (np.minimum(size, a_size) >= LEAST_JACCARD * np.maximum(size, a_size) - 1e-6)
+            at = np.flatnonzero(fit)
+            # texts that share several keys are compared at the first one
+            at = at[a_keys[(keys[at] == a_keys).argmax(axis=1)] == key] if len(at) else at
+            if not len(at):
+                continue
+            a_low = np.sort(a_low)
+            every = np.concatenate([low[i] for i in at])
+            hit = a_low[np.minimum(np.searchsorted(a_low, every), len(a_low) - 1)] == every
+            both = np.add.reduceat(hit.astype(np.int64), np.concatenate([[0], np.cumsum(size[at])[:-1]]))
+            for b in first[at[both * (1 + LEAST_JACCARD) >= LEAST_JACCARD * (size[at] + a_size) - 1e-6]].tolist():
+                u.append(max(int(a), b))
+                v.append(min(int(a), b))
+    return pa.table({"u": pa.array(u, pa.int64()), "v": pa.array(v, pa.int64())})
+
+
+def open_pairs(met: DataFrame, roots: DataFrame, docs: DataFrame, texts: DataFrame) -> DataFrame:
+    """(u, v) that meet at a key, aren't yet in one component (u, v of `roots`) and may link.
 
     In a key only the texts outside its largest component are compared with the others, in blocks
-    of PAIR_BLOCK by PAIR_BLOCK texts that are dealt over the cluster.
+    of PAIR_BLOCK by PAIR_BLOCK texts that are dealt over the cluster; each pair of texts once.
     """
     rooted = met.join(roots.select(F.col("u").alias("first"), F.col("v").alias("root")), "first", "left").withColumn("root", F.coalesce("root", "first"))
     parts = rooted.groupBy("key", "root").agg(F.count(F.lit(1)).alias("n"))
     several = parts.groupBy("key").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.count(F.lit(1)).alias("parts"), F.sum("n").alias("n"), F.max("n").alias("most")).where("parts > 1")
     several = several.select("key", "main", F.ceil(F.col("n") / PAIR_BLOCK).alias("across"), F.ceil((F.col("n") - F.col("most")) / PAIR_BLOCK).alias("down"))
-    rest = corpus.stored(rooted.join(several, "key"), "rest")
+    rest = corpus.stored(rooted.join(several, "key").select("key", "first", "size", "root", "across", "down", (F.col("root") == F.col("main")).alias("in_main")), "rest")
+    lows = text_sets(docs, texts, rest.select("first").distinct(), "uint32").withColumnRenamed("shingles", "low")
+    lows = lows.withColumn("size", (F.octet_length("low") / 4).cast("long"))
+    members = corpus.stored(rest.join(lows, ["first", "size"]).join(texts.select("first", "size", "keys"), ["first", "size"]), "members")
     at = lambda blocks: F.pmod(F.xxhash64("first"), F.col(blocks))
-    outside = rest.where("root != main").select("key", at("down").alias("i"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("across") - 1)).alias("j"), F.col("first").alias("a"), F.col("root").alias("a_root"), F.col("size").alias("a_size"), F.col("v").alias("least"))
-    inside = rest.select("key", F.explode(F.sequence(F.lit(0).cast("long"), F.col("down") - 1)).alias("i"), at("across").alias("j"), F.col("first").alias("b"), F.col("root").alias("b_root"), F.col("size").alias("b_size"), (F.col("root") == F.col("main")).alias("in_main"))
-    pairs = outside.join(inside, ["key", "i", "j"]).where("a_root != b_root and (in_main or a > b) and a != least and b != least").where(_alike_sizes("a_size", "b_size"))
-    return corpus.stored(pairs.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "open")
+    every = lambda blocks: F.explode(F.sequence(F.lit(0).cast("long"), F.col(blocks) - 1))
+    columns = ["first", "root", "size", "keys", "low", "in_main"]
+    outside = members.where(~F.col("in_main")).select("key", at("down").alias("i"), every("across").alias("j"), F.lit(True).alias("outside"), *columns)
+    inside = members.select("key", every("down").alias("i"), at("across").alias("j"), F.lit(False).alias("outside"), *columns)
+    pairs = outside.unionByName(inside).groupBy("key", "i", "j").applyInArrow(_block_pairs, "u long, v long")
+    return corpus.stored(pairs.distinct(), "open")
 
 
 def near_links(texts: DataFrame, docs: DataFrame) -> DataFrame:
@@ -232,7 +267,7 @@ def near_links(texts: DataFrame, docs: DataFrame) -> DataFrame:
     pairs = met.where("first > v").where(_alike_sizes("size", "v_size")).select(F.col("first").alias("u"), "v").distinct()
     links = verified(corpus.stored(pairs, "pairs"), docs, texts)
     roots = components.stars(links)
-    more = open_pairs(met, roots)
+    more = open_pairs(met, roots, docs, texts)
     return roots.unionByName(verified(more, docs, texts)) if more.limit(1).count() else roots
 
 
