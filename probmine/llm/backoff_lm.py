@@ -1,40 +1,38 @@
-"""Language-model scoring by a weighted backoff automaton.
-
-Tokens are words (A-Z lower-cased) and one closing token per text. The start state leads to one of CLASSES
-class states (mixture weights); a class state has an arc for each word of its training texts, a root state
-has all training words, and a spelling automaton has the rest. Each level discounts its counts and gives
-what is left to its failure arc:
-
-  class:    P_g(w) = max(c_g - D, 0) / N_g + D V_g / N_g * (P(w) + S(w)) / 2
-  root:     P(w)   = max(c - D, 0) / N     + D V / N     * S(w)
-  spelling: S(w), states are contexts of up to ORDER - 1 bytes that begin at a word's start at the earliest,
-            arcs interpolated n-gram probabilities (Witten-Bell), failure arcs lead to the context without
-            its first byte. Trained on the distinct training words.
-
-One left-to-right pass over a text carries a log-probability for each class state and the text's own words
-so far: the i-th word's arc weighs (1 - m) P_g(w) + m r / i, where r of the i words before it are the same
-word and m = RECENT * i / (i + SETTLED). The text's probability is the sum over the class states' paths.
-
-Classes come from a mixture of unigram models over hashed words, fitted on at most CLASS_ROWS training texts
-(those with the smallest hash of their id); every training text counts for its likeliest class.
-
-Size: an n-gram is kept if it has at least one LEAST_SHARE-th of all positions, so each order has at
-most LEAST_SHARE arcs whatever the corpus: that is the bound of what is broadcast. Word counts have
-no bound and are never broadcast: texts are dealt into blocks, each block asks for its distinct words,
-and counts come back to the block by joins.
-
-Defined results: a null or empty text has the closing token only; without training texts every word
-has its spelling probability halved, the closing token one half; equal rows get equal scores.
+"""Language-model scoring by a weighted backoff automaton over words.
+
+Tokens are words (A-Z lower-cased) and one closing token per text. A state is the longest run of at most
+ORDER - 1 preceding tokens that training texts have; it has an arc for each token seen after it and a
+failure arc to the state without its first token. One left-to-right pass over a text carries the state and
+adds up log10 arc weights:
+
+  P(w | u v) = (c(u v w) + K3 P(w | v)) / (c(u v) + K3)       failure arc K3 / (c(u v) + K3)
+  P(w | v)   = (c(v w) + K2 P(w)) / (c(v) + K2)               failure arc K2 / (c(v) + K2)
+  P(w)       = stay (max(c(w) - D, 0) / N + D V / N S(w)), the closing token 1 - stay
+  S(w)       = product over the word's bytes and its end of byte chances after two classes of bytes
+
+c counts training texts, a text's start being a token that only conditions; N and V are the tokens and kinds
+of training words, stay the share of words among training tokens. Every level sums to one.
+
+How counts travel: texts are packed once, lower-cased and compressed, into blocks of BLOCK_BYTES. A block
+sorts the distinct n-grams of its texts (61-bit hashes, with order and closing mark in the low bits) and
+sends them, cut by their leading bits into buckets, with the counts of its training texts. A bucket adds up the
+counts of all blocks and sends each block its totals back in the block's own order. So nothing but sums
+and the byte table (CLASSES ** 2 * 256 cells) comes to the driver or is broadcast, every n-gram of the corpus is
+counted, and a frequent n-gram has one entry a block however often it occurs. Rows are at most blocks x buckets
+and at most the n-grams of all blocks.
+
+Defined results: a null or empty text has the closing token only; without training texts a word has half its
+spelling probability and the closing token one half; equal texts get equal scores; other columns are ignored; a text
+longer than a block is a block of its own, scored whole; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
-import zlib
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -42,305 +40,400 @@ from . import corpus
 from . import wordarrays as wa
 
 MODULUS = 10
-ORDER = 6
+ORDER = 3
+#: K2 and K3: how many tokens a state must have seen to trust its arcs by half.
+PRIOR = {2: 1000.0, 3: 5.0}
 DISCOUNT = 0.5
-LEAST_SHARE = 1 << 19
-#: Weight of a text's own earlier words, and words until half of it counts.
-RECENT = 0.6
-SETTLED = 40
-#: Class states, hash buckets of their words, texts that they are fitted on at most.
-CLASSES = 8
-BUCKETS = 4096
-CLASS_ROWS = 2000
-#: Text bytes of a block.
-BLOCK_BYTES = 24 << 20
-_LOWER = bytes(wa.LOWER)
-
-
-def _spelled(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Bytes of the words with a space around each, and for each byte how far back its word's leading space is."""
-    data = np.frombuffer(b" " + b" ".join(words) + b" ", np.uint8).astype(np.uint64)
-    spaces = np.flatnonzero(data == 32)
-    before = spaces[np.maximum(np.searchsorted(spaces, np.arange(len(data)), side="left") - 1, 0)]
-    return data, np.arange(len(data)) - before
-
-
-def _keys(data: np.ndarray, order: int) -> np.ndarray:
-    """For each byte from the second on, the n-gram of `order` bytes that ends there, as one number; 0 bytes before the start."""
-    key = np.zeros(len(data), np.uint64)
-    for j in range(min(order, len(data))):
-        key[j:] |= data[: len(data) - j] << np.uint64(8 * j)
-    return key
-
-
-def ngram_counts(vocabulary: DataFrame, order: int = ORDER, least_share: int = LEAST_SHARE) -> pa.Table:
-    """k, gram and n (order, n-gram, count) over the distinct words of `vocabulary`, above the share; at most order * least_share rows."""
+#: Text bytes of a block; text bytes whose n-grams make up a bucket on average.
+BLOCK_BYTES = 8 << 20
+BUCKET_BYTES = 8 << 20
+#: Partitions that blocks or buckets are dealt to at most; beyond it neighbours share one.
+MOST_PARTS = 100_000
+#: Classes of context bytes; 0 is the space between words.
+CLASSES = 64
+
+_TAGS = np.uint64(7)
+_END = np.uint64(4)
+_MULTIPLIERS = {2: np.uint64(0x9FB21C651E98DF25), 3: np.uint64(0xD6E8FEB86659FD93)}
+_START = np.uint64(0x3C79AC492BA7B653)
+_CLOSE = np.uint64(0x1C69B3F74AC4AE35)
+
+
+def _byte_classes() -> np.ndarray:
+    """Letters and digits have a class each, other ASCII shares 19, bytes above share 8 by their upper bits."""
+    out = np.zeros(256, np.int64)
+    other = [b for b in range(256) if b < 128 and not (97 <= b <= 122 or 48 <= b <= 57)]
+    out[97:123] = np.arange(1, 27)
+    out[48:58] = np.arange(27, 37)
+    out[other] = 37 + np.arange(len(other)) % 19
+    out[128:] = 56 + np.arange(128) // 16
+    out[wa.IS_SPACE] = 0
+    return out
+
+
+_CLASS = _byte_classes()
+
+
+class Tokens:
+    """Words of a block's lower-cased texts, each text closed by a line feed: byte ranges, text numbers, hashes."""
+
+    def __init__(self, raw: bytes, sizes: np.ndarray):
+        self.data = np.frombuffer(raw, np.uint8)
+        self.n_texts = len(sizes)
+        bounds = np.concatenate([[0], np.cumsum(sizes + 1)])
+        self.starts, self.ends, self.owner = wa.word_bounds(self.data, bounds)
+        self.words = self._hashed()
+        # tokens in order: a text's words, then its closing token
+        self.place = np.arange(len(self.words)) + self.owner
+        self.count = np.bincount(self.owner, minlength=self.n_texts) + 1
+        self.close = np.cumsum(self.count) - 1
+        self.first = self.close - self.count + 1
+        self.token = np.empty(len(self.words) + self.n_texts, np.uint64)
+        self.token[self.place] = self.words
+        self.token[self.close] = _CLOSE
+        self.text = np.repeat(np.arange(self.n_texts), self.count)
+
+    def _hashed(self) -> np.ndarray:
+        """Word hashes, over stretches of about a slice of bytes that end after a word."""
+        out, low = np.empty(len(self.starts), np.uint64), 0
+        while low < len(self.starts):
+            at = self.starts[low]
+            high = max(low + 1, int(np.searchsorted(self.ends, at + corpus.SLICE_BYTES, side="right")))
+            out[low:high] = wa.RangeHash(self.data[at : self.ends[high - 1]]).of(self.starts[low:high] - at, self.ends[low:high] - at)
+            low = high
+        return out
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            data, depth = _spelled([w.encode() for w in batch.column(0).to_pylist()])
-            for k in range(1, order + 1):
-                grams, n = np.unique(_keys(data, k)[1:][depth[1:] >= k - 1], return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(grams), k, np.int32)), pa.array(grams.astype(np.int64)), pa.array(n)], names=["k", "gram", "n"])
-
-    found = vocabulary.select("word").mapInArrow(count, "k int, gram long, n long").groupBy("k", "gram").agg(F.sum("n").alias("n"))
-    found = corpus.stored(found, "ngrams")
-    total = found.where("k = 1").agg(F.sum("n")).first()[0] or 0
-    return found.where(F.col("n") * F.lit(least_share) >= F.lit(total)).toArrow()
-
-
-class Automaton:
-    """Byte n-gram states with failure arcs, as sorted arrays for each order."""
-
-    def __init__(self, counts: pa.Table, order: int = ORDER):
-        k, gram, n = (counts.column(c).to_numpy() for c in ("k", "gram", "n"))
-        self.order = order
-        self.arcs: list[np.ndarray] = [np.zeros(0, np.uint64)]
-        self.logs: list[np.ndarray] = [np.zeros(0)]
-        self.states: list[np.ndarray] = [np.zeros(0, np.uint64)]
-        self.failures: list[np.ndarray] = [np.zeros(0)]
-        for size in range(1, order + 1):
-            at = np.flatnonzero(k == size)
-            at = at[np.argsort(gram[at], kind="stable")]
-            arcs, seen = gram[at].astype(np.uint64), n[at].astype(float)
-            context = arcs >> np.uint64(8)
-            states, where = np.unique(context, return_inverse=True)
-            total, kinds = np.bincount(where, seen, len(states)), np.bincount(where, minlength=len(states))
-            shorter = self._chance(arcs, size - 1)
-            self.arcs.append(arcs)
-            self.logs.append(np.log10((seen + kinds[where] * shorter) / (total + kinds)[where]) if len(arcs) else np.zeros(0))
-            self.states.append(states)
-            self.failures.append(np.log10(kinds / (total + kinds)) if len(states) else np.zeros(0))
-
-    def _chance(self, arcs: np.ndarray, size: int) -> np.ndarray:
-        """Probability of the last byte of each n-gram after its last size - 1 bytes."""
-        if not size:
-            return np.full(len(arcs), 1 / 256)
-        ends = [arcs & np.uint64((1 << 8 * s) - 1) for s in range(size + 1)]
-        return 10 ** self._follow(ends, [np.ones(len(arcs), bool)] * (size + 1), size)
-
-    def _follow(self, grams: list[np.ndarray], valid: list[np.ndarray], size: int) -> np.ndarray:
-        """log10 along the arc from the longest state, through failure arcs where there is none."""
-        n = len(grams[-1])
-        out, cost, open_ = np.zeros(n), np.zeros(n), np.ones(n, bool)
-        for k in range(size, 0, -1):
-            at = np.flatnonzero(open_ & valid[k])
-            if not len(self.arcs[k]) or not len(at):
-                continue
-            g = grams[k][at]
-            i = np.minimum(np.searchsorted(self.arcs[k], g), len(self.arcs[k]) - 1)
-            hit = self.arcs[k][i] == g
-            out[at[hit]] = cost[at[hit]] + self.logs[k][i[hit]]
-            open_[at[hit]] = False
-            miss = at[~hit]
-            state = grams[k][miss] >> np.uint64(8)
-            j = np.minimum(np.searchsorted(self.states[k], state), len(self.states[k]) - 1)
-            cost[miss] += np.where(self.states[k][j] == state, self.failures[k][j], 0.0)
-        out[open_] = cost[open_] - np.log10(256)
+    def grams(self, order: int = ORDER) -> list[np.ndarray]:
+        """For each order its n-gram that ends at each token; zero where the text's start is too near."""
+        end = np.zeros(len(self.token), np.uint64)
+        end[self.close] = _END
+        before = np.empty(len(self.token), np.uint64)
+        before[1:] = self.token[:-1]
+        before[self.first] = _START
+        hashed, out = self.token, []
+        for k in range(1, order + 1):
+            if k > 1:
+                hashed = wa.mixed(hashed * _MULTIPLIERS[k] + before)
+                older = np.empty(len(before), np.uint64)
+                older[1:] = before[:-1]
+                before = older
+            key = (hashed & ~_TAGS) | np.uint64(k) | end
+            # of order k the first k - 2 tokens of a text have none
+            for skip in range(k - 2):
+                early = self.first + skip
+                key[early[self.count > skip]] = 0
+            out.append(key)
         return out
 
-    def spell(self, words: list[bytes]) -> np.ndarray:
-        """log10 probability of each word's bytes and its end."""
-        if not words:
-            return np.zeros(0)
-        data, depth = _spelled(words)
-        grams = [_keys(data, k)[1:] for k in range(self.order + 1)]
-        valid = [depth[1:] >= k - 1 for k in range(self.order + 1)]
-        sums = np.concatenate([[0.0], np.cumsum(self._follow(grams, valid, self.order))])
-        ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1)
-        return sums[ends] - sums[np.concatenate([[0], ends[:-1]])]
 
+def spelled(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Cells (two context classes and a byte) of every byte of a word and the space after it, and their places.
+
+    Any run of spaces is one end; a word's first byte has two spaces as its context.
+    """
+    kind = _CLASS[data]
+    inside = kind > 0
+    before = np.concatenate([[0], kind[:-1]])
+    older = np.concatenate([[0], before[:-1]])
+    older[before == 0] = 0
+    at = np.flatnonzero(inside | (before > 0))
+    byte = np.where(inside[at], data[at], 32)
+    return (older[at] * CLASSES + before[at]) * 256 + byte, at
 
-class _Buckets(dict):
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 400_000:
-            self.clear()
-        self[word] = found = zlib.crc32(word) % BUCKETS
-        return found
 
+def byte_counts(blocks: DataFrame) -> np.ndarray:
+    """Counts of the cells over the words of all training texts."""
 
-class Classes:
-    """Which class state fits a text's words best."""
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cells = np.zeros(CLASSES * CLASSES * 256, np.int64)
+        for batch in batches:
+            for block in _unpacked(batch):
+                part = [raw for raw, held in zip(block.texts(), block.held) if not held]
+                data = np.frombuffer(b"".join(part), np.uint8)
+                for low in range(0, len(data), corpus.SLICE_BYTES):
+                    # two bytes of context come along; only the cells of the slice's own bytes count
+                    lead = min(low, 2)
+                    found, at = spelled(data[low - lead : low + corpus.SLICE_BYTES])
+                    cells += np.bincount(found[at >= lead], minlength=len(cells))
+        full = np.flatnonzero(cells)
+        yield pa.RecordBatch.from_arrays([pa.array(full), pa.array(cells[full])], names=["cell", "n"])
+
+    rows = blocks.mapInArrow(count, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+    cells = np.zeros(CLASSES * CLASSES * 256)
+    cells[rows.column("cell").to_numpy()] = rows.column("n").to_numpy()
+    return cells
+
+
+def spelling(counts: np.ndarray) -> np.ndarray:
+    """log10 chance of each cell's byte: after two classes, failing to one class, to none, to any of 256 bytes."""
+    seen = counts.reshape(CLASSES, CLASSES, 256)
+    chance = np.full(256, 1 / 256)
+    for level in (seen.sum(axis=(0, 1)), seen.sum(axis=0), seen):
+        kinds = (level > 0).sum(axis=-1, keepdims=True)
+        total = level.sum(axis=-1, keepdims=True)
+        chance = np.where(total > 0, (level + kinds * chance) / np.maximum(total + kinds, 1), chance)
+    return np.log10(chance).ravel().astype(np.float32)
+
+
+class _Block:
+    def __init__(self, block: int, doc_ids: list, held: list, sizes: list, blob: bytes):
+        import zstandard
 
-    def __init__(self, logs: np.ndarray, prior: np.ndarray):
-        self.logs, self.prior = logs.astype(np.float32), prior
-        self._bucket = _Buckets()
+        self.block, self.doc_ids, self.held = block, doc_ids, np.array(held, bool)
+        self.sizes = np.array(sizes, np.int64)
+        self.raw = zstandard.ZstdDecompressor().decompress(blob)
 
-    def __getstate__(self):
-        return self.__dict__ | {"_bucket": _Buckets()}
+    def texts(self) -> list[bytes]:
+        ends = np.cumsum(self.sizes + 1).tolist()
+        return [self.raw[a:b] for a, b in zip([0, *ends], ends)]
 
-    def of(self, words: list[bytes]) -> int:
-        at = np.fromiter(map(self._bucket.__getitem__, words), np.int64, len(words))
-        counts = np.bincount(at, minlength=BUCKETS) if len(at) > BUCKETS else None
-        fit = self.logs @ counts if counts is not None else self.logs[:, at].sum(axis=1)
-        return int(np.argmax(fit + self.prior))
 
+def _unpacked(batch: pa.RecordBatch) -> Iterator[_Block]:
+    for i in range(batch.num_rows):
+        yield _Block(*(batch.column(batch.schema.get_field_index(c))[i].as_py() for c in ("block", "doc_ids", "held", "sizes", "blob")))
 
-def fit_classes(docs: DataFrame, rows: int = CLASS_ROWS, classes: int = CLASSES) -> Classes:
-    """Mixture of unigrams by expectation-maximisation from a fixed seed."""
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            out = [np.bincount([zlib.crc32(w) % BUCKETS for w in (t or "").encode().translate(_LOWER).split()], minlength=BUCKETS) for t in batch.column(0).to_pylist()]
-            at = [np.flatnonzero(x) for x in out]
-            yield pa.RecordBatch.from_arrays([pa.array([a.tolist() for a in at], pa.list_(pa.int32())), pa.array([x[a].tolist() for x, a in zip(out, at)], pa.list_(pa.int32()))], names=["at", "n"])
-
-    ids = docs.where(~corpus.held_out("doc_id", MODULUS)).select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
-    sample = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(ids), "doc_id").dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id")
-    found = sample.select("text").mapInArrow(count, "at array<int>, n array<int>").collect()
-    x = np.zeros((len(found), BUCKETS), np.float32)
-    for i, r in enumerate(found):
-        x[i, r["at"]] = r["n"]
-    x = x[x.sum(axis=1) > 0]
-    if len(x) < classes:
-        return Classes(np.zeros((classes, BUCKETS)), np.log(np.full(classes, 1 / classes)))
-    flat = x / np.linalg.norm(x, axis=1, keepdims=True)
-    rng = np.random.Generator(np.random.PCG64(11))
-    seeds = [int(np.argmax(x.sum(axis=1)))]
-    while len(seeds) < classes:
-        away = (1 - (flat @ flat[seeds].T).max(axis=1)).clip(0) ** 2
-        seeds.append(int(rng.choice(len(x), p=away / away.sum())) if away.sum() > 0 else 0)
-    share = np.zeros((len(x), classes), np.float32)
-    share[np.arange(len(x)), np.argmax(flat @ flat[seeds].T, axis=1)] = 1
-    overall = x.sum(axis=0) + 0.5
-    for _ in range(15):
-        theta = share.T @ x + 20 * overall / overall.sum()
-        logs = np.log(theta / theta.sum(axis=1, keepdims=True))
-        prior = np.log((share.sum(axis=0) + 1) / (len(x) + classes))
-        z = x @ logs.T + prior
-        z = np.exp(z - z.max(axis=1, keepdims=True))
-        share = (z / z.sum(axis=1, keepdims=True)).astype(np.float32)
-    return Classes(logs, prior)
-
-
-def traverse(words: np.ndarray, chances: np.ndarray, prior: np.ndarray) -> float:
-    """log10 probability of a text's words in order; `words` numbers them, chances has a row of class probabilities for each number."""
-    n = len(words)
-    if not n:
-        return 0.0
-    order = np.argsort(words, kind="stable")
-    same = words[order]
-    runs = np.flatnonzero(np.concatenate([[True], same[1:] != same[:-1]]))
-    seen = np.empty(n, np.int64)
-    seen[order] = np.arange(n) - np.repeat(runs, np.diff(np.append(runs, n)))
-    i = np.arange(n)
-    m = RECENT * i / (i + SETTLED)
-    recent = (m * seen / np.maximum(i, 1))[:, None]
-    paths = np.log10((1 - m)[:, None] * chances[words] + recent + 1e-300).sum(axis=0) + prior
-    top = paths.max()
-    return float(top + np.log10((10.0 ** (paths - top)).sum()))
-
-
-def _blocks(docs: DataFrame) -> DataFrame:
-    """Texts dealt into blocks of about BLOCK_BYTES: block, doc_ids, held, sizes and the texts, lower-cased, as one compressed blob.
-
-    A row has the texts that a batch has for a block; compression cuts what the shuffles move to about a third.
-    """
-    size = docs.agg(F.sum(F.octet_length(F.col("text").cast("string")))).first()[0] or 0
-    n = max(1, -(-size // BLOCK_BYTES))
+_BLOCK = "block long, doc_ids array<long>, held array<boolean>, sizes array<long>, blob binary"
+
+
+def blocks(docs: DataFrame) -> tuple[DataFrame, int]:
+    """Texts in blocks that are numbered from 0, and how many: doc_ids, held, byte sizes, and the lower-cased texts, a line feed after each."""
+    spark, limit = docs.sparkSession, BLOCK_BYTES
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
         shrink = zstandard.ZstdCompressor(level=3).compress
+        lower = bytes(wa.LOWER)
+        ids, held, sizes, parts, full, number = [], [], [], [], 0, 0
+
+        def row():
+            part = TaskContext.get().partitionId()
+            columns = [pa.array([part], pa.int32()), pa.array([number], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([held], pa.list_(pa.bool_())), pa.array([sizes], pa.list_(pa.int64())), pa.array([shrink(b"".join(parts))], pa.binary())]
+            return pa.RecordBatch.from_arrays(columns, names=["part", "block", "doc_ids", "held", "sizes", "blob"])
+
         for batch in batches:
-            data, bounds = corpus.text_bytes(batch.column(3))
-            raw = data.tobytes().translate(_LOWER)
-            blocks = batch.column(0).to_numpy(zero_copy_only=False)
-            ids, held = batch.column(1), batch.column(2)
-            order = np.argsort(blocks, kind="stable")
-            for at in np.split(order, np.flatnonzero(np.diff(blocks[order])) + 1):
-                if len(at):
-                    which = pa.array(at)
-                    blob = shrink(b"".join([raw[bounds[i] : bounds[i + 1]] for i in at.tolist()]))
-                    row = [pa.array([blocks[at[0]]], pa.int32()), *(pa.array([x.tolist()], pa.list_(t)) for x, t in ((ids.take(which), pa.int64()), (held.take(which), pa.bool_()), (np.diff(bounds)[at], pa.int64()))), pa.array([blob], pa.binary())]
-                    yield pa.RecordBatch.from_arrays(row, names=["block", "doc_ids", "held", "sizes", "blob"])
-
-    block = F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(n)).cast("int").alias("block")
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = rows.select(block, "doc_id", corpus.held_out("doc_id", MODULUS).alias("held"), "text")
-    return rows.mapInArrow(pack, "block int, doc_ids array<long>, held array<boolean>, sizes array<long>, blob binary").repartition(int(n), "block")
-
-
-def _texts(doc_ids: list, held: list, sizes: list, blob: bytes) -> Iterator[tuple[int | None, bool, list[bytes]]]:
-    """doc_id, held and words of each text of a packed row."""
+            data, bounds = corpus.text_bytes(batch.column(2))
+            raw = data.tobytes().translate(lower)
+            for doc_id, out, a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), bounds[:-1].tolist(), bounds[1:].tolist()):
+                if full and full + b - a >= limit:
+                    yield row()
+                    ids, held, sizes, parts, full, number = [], [], [], [], 0, number + 1
+                ids.append(doc_id)
+                held.append(out)
+                sizes.append(b - a)
+                parts += [raw[a:b], b"\n"]
+                full += b - a + 1
+        if ids:
+            yield row()
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), corpus.held_out("doc_id", MODULUS).alias("held"), F.col("text").cast("string").alias("text"))
+    packed = corpus.stored(rows.mapInArrow(pack, "part int, " + _BLOCK), "blocks")
+    # one row a writing task comes to the driver
+    counts = sorted((r.part, r.n) for r in packed.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect())
+    ahead, offsets = 0, []
+    for part, n in counts:
+        offsets.append((part, ahead))
+        ahead += n
+    numbered = packed.join(F.broadcast(spark.createDataFrame(offsets, "part int, ahead long")), "part")
+    return numbered.select((F.col("ahead") + F.col("block")).alias("block"), "doc_ids", "held", "sizes", "blob"), ahead
+
+
+def _squeezed(values: np.ndarray) -> bytes:
+    """Numbers as compressed byte planes."""
     import zstandard
 
-    raw, at = zstandard.ZstdDecompressor().decompress(blob), 0
-    for doc_id, out, n in zip(doc_ids, held, sizes):
-        yield doc_id, out, raw[at : at + n].split()
-        at += n
+    planes = np.ascontiguousarray(values).view(np.uint8).reshape(len(values), -1).T
+    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(planes).tobytes())
 
 
-def block_words(texts: DataFrame, classes: Classes) -> DataFrame:
-    """block, word and its counts by class in the block's training texts, for every distinct word of a block; class -1 asks only."""
+def _spread(blob: bytes, kind) -> np.ndarray:
+    import zstandard
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: dict[tuple[int, int], Counter] = {}
+    planes = np.frombuffer(zstandard.ZstdDecompressor().decompress(blob), np.uint8)
+    width = np.dtype(kind).itemsize
+    return np.ascontiguousarray(planes.reshape(width, -1).T).view(kind).ravel()
+
+
+def _bucket_of(keys: np.ndarray, n_buckets: int) -> np.ndarray:
+    """Buckets of sorted keys, in order: equal stretches of their upper 32 bits."""
+    return ((keys >> np.uint64(32)) * np.uint64(n_buckets)) >> np.uint64(32)
+
+
+def requests(texts: DataFrame, n_buckets: int) -> DataFrame:
+    """bucket, block, the block's distinct n-grams there (sorted, as differences) and their counts in its training texts."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for block, *row in zip(*(c.to_pylist() for c in batch.columns)):
-                for _, held, words in _texts(*row):
-                    known.setdefault((block, -1 if held else classes.of(words)), Counter()).update(words)
-        for block, kind in list(known):
-            seen = known.pop((block, kind))
-            words, counts = list(seen), list(seen.values())
-            for low in range(0, len(words), 50_000):
-                part = words[low : low + 50_000]
-                n = np.array(counts[low : low + 50_000], np.int64) * (kind >= 0)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), block, np.int32)), pa.array(np.full(len(part), kind, np.int8)), pa.array(part, pa.binary()).cast(pa.string()), pa.array(n)], names=["block", "class", "word", "n"])
+            for block in _unpacked(batch):
+                tokens = Tokens(block.raw, block.sizes)
+                out = block.held[tokens.text]
+                train, all_keys = [], []
+                for key in tokens.grams():
+                    all_keys.append(key[key > 0])
+                    train.append(key[~out & (key > 0)])
+                keys = _distinct(np.concatenate(all_keys))
+                seen = np.sort(np.concatenate(train))
+                first = np.flatnonzero(np.concatenate([[True], seen[1:] != seen[:-1]])) if len(seen) else np.zeros(0, np.int64)
+                counts = np.zeros(len(keys), np.uint32)
+                counts[np.searchsorted(keys, seen[first])] = np.diff(np.append(first, len(seen)))
+                bucket = _bucket_of(keys, n_buckets)
+                cuts = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])).tolist()
+                rows = [(int(bucket[a]), _squeezed(np.diff(keys[a:b], prepend=np.uint64(0))), _squeezed(counts[a:b])) for a, b in zip(cuts, [*cuts[1:], len(keys)])]
+                yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array(np.full(len(rows), block.block)), pa.array([r[1] for r in rows], pa.binary()), pa.array([r[2] for r in rows], pa.binary())], names=["bucket", "block", "keys", "counts"])
+
+    return texts.mapInArrow(run, "bucket int, block long, keys binary, counts binary")
+
+
+def _distinct(keys: np.ndarray) -> np.ndarray:
+    keys = np.sort(keys)
+    return keys[np.concatenate([[True], keys[1:] != keys[:-1]])] if len(keys) else keys
+
+
+def totals(asked: DataFrame, n_buckets: int) -> DataFrame:
+    """bucket, block, the counts over all blocks of the block's n-grams there; kinds and spoken of single tokens once a bucket."""
+
+    def answer(bucket: int, rows: list[tuple[int, np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+        keys = np.concatenate([k for _, k, _ in rows])
+        order = np.argsort(keys)
+        new = np.empty(len(keys), bool)
+        new[0] = True
+        new[1:] = keys[order][1:] != keys[order][:-1]
+        group = np.empty(len(keys), np.int64)
+        group[order] = np.cumsum(new) - 1
+        total = np.bincount(group, np.concatenate([c for _, _, c in rows]).astype(float)).astype(np.uint64)
+        single = (keys[order][new] & np.uint64(3)) == 1
+        kinds, spoken = int((total[single] > 0).sum()), int(total[single].sum())
+        at = 0
+        for i, (block, k, _) in enumerate(rows):
+            own = total[group[at : at + len(k)]]
+            at += len(k)
+            yield pa.RecordBatch.from_arrays([pa.array([bucket], pa.int32()), pa.array([block]), pa.array([_squeezed(own)], pa.binary()), pa.array([kinds if i == 0 else 0]), pa.array([spoken if i == 0 else 0])], names=["bucket", "block", "totals", "kinds", "spoken"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, rows = None, []
+        for batch in batches:
+            for bucket, block, keys, counts in zip(*(c.to_pylist() for c in batch.columns)):
+                if rows and bucket != now:
+                    yield from answer(now, rows)
+                    rows = []
+                now = bucket
+                rows.append((block, np.cumsum(_spread(keys, np.uint64), dtype=np.uint64), _spread(counts, np.uint32)))
+        if rows:
+            yield from answer(now, rows)
+
+    dealt = _dealt(asked, "bucket", n_buckets).sortWithinPartitions("bucket", "block")
+    return dealt.mapInArrow(run, "bucket int, block long, totals binary, kinds long, spoken long")
 
-    return texts.mapInArrow(count, "block int, class tinyint, word string, n long")
+
+def _dealt(rows: DataFrame, by: str, n: int) -> DataFrame:
+    """One partition for each number below n, or for each stretch of neighbours."""
+    n = max(1, n)
+    each = -(-n // MOST_PARTS)
+    return rows.repartitionById(-(-n // each), F.floor(F.col(by) / each).cast("int"))
+
+
+def traverse(counts: list[np.ndarray], contexts: list[np.ndarray], single: np.ndarray) -> np.ndarray:
+    """log10 weight that each token adds, in order, by the states before it.
+
+    counts[k] and contexts[k]: of the (k + 2)-gram that ends at the token and of its state; single: the chance
+    of the token alone. A state that training texts lack has its failure arc at weight one.
+    """
+    chance = single
+    for (order, prior), c, state in zip(PRIOR.items(), counts, contexts):
+        chance = (c + prior * chance) / (state + prior)
+    return np.log10(chance)
+
+
+class Model:
+    """Sums over the training texts and the byte table."""
+
+    def __init__(self, spoken: int, kinds: int, ends: int, byte_logs: np.ndarray):
+        self.n, self.ends, self.byte_logs = spoken, ends, byte_logs
+        self.v = kinds
+        self.words, self.word_kinds = spoken - ends, kinds - (ends > 0)
+        self.stay = self.words / spoken if spoken else 0.5
+        self.left = DISCOUNT * self.word_kinds / self.words if self.words else 1.0
+
+    def base(self, c: np.ndarray) -> np.ndarray:
+        return np.log10((c + 0.1) / (self.n + 0.1 * (self.v + 1)))
+
+    def spell(self, tokens: Tokens) -> np.ndarray:
+        """log10 chance of each word's bytes and its end."""
+        out = np.empty(len(tokens.starts))
+        low = 0
+        while low < len(out):
+            at = tokens.starts[low]
+            high = max(low + 1, int(np.searchsorted(tokens.ends, at + corpus.SLICE_BYTES, side="right")))
+            data = tokens.data[at : tokens.ends[high - 1] + 1]
+            cells, place = spelled(data)
+            sums = np.zeros(len(data) + 1)
+            sums[place + 1] = self.byte_logs[cells]
+            np.cumsum(sums, out=sums)
+            out[low:high] = sums[tokens.ends[low:high] - at + 1] - sums[tokens.starts[low:high] - at]
+            low = high
+        return out
+
+    def singles(self, c: np.ndarray, tokens: Tokens) -> np.ndarray:
+        """Chance of each token by itself."""
+        chance = np.full(len(c), 1 - self.stay)
+        seen = np.maximum(c[tokens.place] - DISCOUNT, 0) / self.words if self.words else 0.0
+        chance[tokens.place] = self.stay * (seen + self.left * 10.0 ** self.spell(tokens))
+        return chance
+
+    def scores(self, tokens: Tokens, total: np.ndarray, keys: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Known tokens, base score and score of each text; total: the counts of the texts' distinct n-grams, sorted."""
+        every = np.concatenate(keys)
+        order = np.argsort(every)
+        new = np.empty(len(every), bool)
+        new[:1] = True
+        new[1:] = every[order][1:] != every[order][:-1]
+        rank = np.cumsum(new) - 1
+        if len(every) and every[order[0]] == 0:  # places without an n-gram
+            total = np.concatenate([[0], total])
+        count = np.empty(len(every))
+        count[order] = total[rank]
+        count = count.reshape(len(keys), -1)
+        contexts = []
+        for k in range(len(keys) - 1):
+            state = np.empty(count.shape[1])
+            state[1:] = count[k, :-1]
+            state[tokens.first] = self.ends if k == 0 else 0
+            contexts.append(state)
+        logs = traverse(list(count[1:]), contexts, self.singles(count[0], tokens))
+        add = lambda x: np.add.reduceat(x, tokens.first)
+        return add((count[0] > 0).astype(np.int64)), add(self.base(count[0])), add(logs)
 
 
 def report(docs: DataFrame) -> DataFrame:
     """Scores of every document under the base model and the automaton."""
     spark = docs.sparkSession
-    classes = fit_classes(docs)
-    texts = _blocks(docs)
-    words = corpus.stored(block_words(texts, classes), "blockwords")
-    by_class = [F.sum(F.when(F.col("class") == g, F.col("n")).otherwise(0)).alias(f"c{g}") for g in range(CLASSES)]
-    counts = corpus.stored(words.groupBy("word").agg(F.sum("n").alias("c"), *by_class), "vocabulary")
-    known = counts.where("c > 0")
-    sums = known.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1)), *(F.coalesce(F.sum(f"c{g}"), F.lit(0)) for g in range(CLASSES)), *(F.count(F.when(F.col(f"c{g}") > 0, 1)) for g in range(CLASSES))).first()
-    spoken, kinds = sums[:2]
-    class_sum, class_kinds = np.array(sums[2 : 2 + CLASSES], float), np.array(sums[2 + CLASSES :], float)
-    ends = docs.where(~corpus.held_out("doc_id", MODULUS)).count()
-    n, v = spoken + ends, kinds + (ends > 0)
-    automaton = spark.sparkContext.broadcast(Automaton(ngram_counts(known)))
-    base = lambda c: np.log10((c + 0.1) / (n + 0.1 * (v + 1)))
-    stay = 1 - ends / n if n else 0.5  # a word rather than the closing token
-    left = DISCOUNT * kinds / spoken if spoken else 1.0
-    class_left = np.where(class_sum > 0, DISCOUNT * class_kinds / np.maximum(class_sum, 1), 1.0)
-
-    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            c = batch.column(1).to_numpy(zero_copy_only=False)
-            spelling = 10.0 ** automaton.value.spell([w.encode() for w in batch.column(0).to_pylist()])
-            root = (np.maximum(c - DISCOUNT, 0) / spoken if spoken else 0.0) + left * spelling
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(((root + spelling) / 2))], names=["word", "c", "by_class", "rest"])
-
-    packed = F.array(*(F.col(f"c{g}").cast("float") for g in range(CLASSES))).alias("by_class")
-    judged = counts.select("word", "c", packed).mapInArrow(judge, "word string, c long, by_class array<float>, rest double")
-    answers = words.select("block", "word").distinct().join(judged, "word").select("block", "word", "c", "by_class", "rest")
-    end_base, end_score = float(base(ends)), float(np.log10(ends / n)) if ends else float(np.log10(0.5))
-    prior = classes.prior / np.log(10)
-    prior = prior - np.log10((10.0**prior).sum())
+    size, ends = docs.agg(F.coalesce(F.sum(F.octet_length(F.col("text").cast("string"))), F.lit(0)), F.count_if(~corpus.held_out("doc_id", MODULUS))).first()
+    texts, n_blocks = blocks(docs)
+    n_buckets = max(1, -(-size // BUCKET_BYTES))
+    answers = corpus.stored(totals(requests(texts, n_buckets), n_buckets), "totals")
+    kinds, spoken = answers.agg(F.coalesce(F.sum("kinds"), F.lit(0)), F.coalesce(F.sum("spoken"), F.lit(0))).first()
+    shared = spark.sparkContext.broadcast(Model(spoken, kinds, ends, spelling(byte_counts(texts))))
     names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
 
-    def score(left_side: pa.Table, right_side: pa.Table) -> pa.Table:
-        vocabulary = right_side.column("word").combine_chunks().cast(pa.binary()).to_pylist()
-        place = dict(zip(vocabulary, range(len(vocabulary)))).__getitem__
-        c = right_side.column("c").to_numpy()
-        b = base(c)
-        seen = right_side.column("by_class").combine_chunks().flatten().to_numpy().reshape(-1, CLASSES)
-        chances = stay * (np.maximum(seen - DISCOUNT, 0) / np.maximum(class_sum, 1) + class_left * right_side.column("rest").to_numpy()[:, None])
-        rows = []
-        for row in zip(*(left_side.column(c).to_pylist() for c in ("doc_ids", "held", "sizes", "blob"))):
-            for doc_id, held, tokens in _texts(*row):
-                at = np.fromiter(map(place, tokens), np.int64, len(tokens))
-                rows.append((doc_id, held, len(tokens) + 1, int((c[at] > 0).sum()) + (ends > 0), n, float(b[at].sum()) + end_base, traverse(at, chances, prior) + end_score))
-        types = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
-        return pa.table([pa.array(x, t) for x, t in zip(zip(*rows) if rows else [[]] * len(types), types)], names=names)
-
-    schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return texts.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(score, schema)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        model, known = shared.value, []
+        for batch in batches:
+            for i in range(batch.num_rows):
+                one = batch.slice(i, 1)
+                if one.column(1)[0].as_py() >= 0:
+                    known.append(_spread(one.column(2)[0].as_py(), np.uint64))
+                    continue
+                block = next(_unpacked(one))
+                tokens = Tokens(block.raw, block.sizes)
+                n_known, base, score = model.scores(tokens, np.concatenate(known), tokens.grams())
+                known = []
+                yield pa.RecordBatch.from_arrays([pa.array(block.doc_ids, pa.int64()), pa.array(block.held), pa.array(tokens.count), pa.array(n_known), pa.array(np.full(len(base), model.n)), pa.array(base), pa.array(score)], names=names)
+
+    nothing = lambda schema: [F.lit(None).cast(t).alias(c) for c, t in (x.split() for x in schema.split(", "))]
+    packed = _BLOCK.split(", ", 1)[1]
+    left = answers.select("block", "bucket", "totals", *nothing(packed))
+    # a block's own row comes after its totals
+    right = texts.select("block", F.lit(-1).alias("bucket"), F.lit(None).cast("binary").alias("totals"), "doc_ids", "held", "sizes", "blob")
+    both = _dealt(left.unionByName(right), "block", n_blocks).sortWithinPartitions("block", (F.col("bucket") < 0), "bucket")
+    return both.mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
