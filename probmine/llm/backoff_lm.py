@@ -14,7 +14,7 @@ c counts training texts, a text's start being a token that only conditions; N an
 of training words, stay the share of words among training tokens. Every level sums to one.
 
 How counts travel: texts are packed once, lower-cased and compressed, into blocks of BLOCK_BYTES. A block
-sorts the distinct n-grams of its texts (61-bit hashes, with order and closing mark in the low bits) and
+sorts the distinct n-grams of its texts (60-bit hashes, with order and closing mark in the low bits) and
 sends them, cut by their leading bits into buckets, with the counts of its training texts. A bucket adds up the
 counts of all blocks and sends each block its totals back in the block's own order. So nothing but sums
 and the byte table (CLASSES ** 2 * 256 cells) comes to the driver or is broadcast, every n-gram of the corpus is
@@ -45,15 +45,18 @@ ORDER = 3
 PRIOR = {2: 1000.0, 3: 5.0}
 DISCOUNT = 0.5
 #: Text bytes of a block; text bytes whose n-grams make up a bucket on average.
-BLOCK_BYTES = 8 << 20
-BUCKET_BYTES = 8 << 20
+BLOCK_BYTES = 3 << 20
+BUCKET_BYTES = 4 << 20
+#: Parts of the n-grams that are exchanged one after the other, so that one part's table is on disk at a time.
+WAVES = 2
 #: Partitions that blocks or buckets are dealt to at most; beyond it neighbours share one.
 MOST_PARTS = 100_000
 #: Classes of context bytes; 0 is the space between words.
 CLASSES = 64
 
-_TAGS = np.uint64(7)
+_TAGS = np.uint64(15)
 _END = np.uint64(4)
+_HELD = np.uint64(8)
 _MULTIPLIERS = {2: np.uint64(0x9FB21C651E98DF25), 3: np.uint64(0xD6E8FEB86659FD93)}
 _START = np.uint64(0x3C79AC492BA7B653)
 _CLOSE = np.uint64(0x1C69B3F74AC4AE35)
@@ -91,7 +94,6 @@ class Tokens:
         self.token = np.empty(len(self.words) + self.n_texts, np.uint64)
         self.token[self.place] = self.words
         self.token[self.close] = _CLOSE
-        self.text = np.repeat(np.arange(self.n_texts), self.count)
 
     def _hashed(self) -> np.ndarray:
         """Word hashes, over stretches of about a slice of bytes that end after a word."""
@@ -260,36 +262,41 @@ def _bucket_of(keys: np.ndarray, n_buckets: int) -> np.ndarray:
     return ((keys >> np.uint64(32)) * np.uint64(n_buckets)) >> np.uint64(32)
 
 
-def requests(texts: DataFrame, n_buckets: int) -> DataFrame:
-    """bucket, block, the block's distinct n-grams there (sorted, as differences) and their counts in its training texts."""
+def counted(tokens: Tokens, held: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The block's distinct n-grams, sorted, and how often its training texts have each."""
+    out = np.repeat(held, tokens.count)
+    keys, counts = [], []
+    for key in tokens.grams():
+        here = key > 0
+        marked = np.sort(key[here] | np.where(out[here], _HELD, np.uint64(0)))
+        plain = marked & ~_HELD
+        first = np.flatnonzero(np.concatenate([[True], plain[1:] != plain[:-1]])) if len(plain) else np.zeros(0, np.int64)
+        if len(first):
+            keys.append(plain[first])
+            counts.append(np.add.reduceat((marked & _HELD == 0).astype(np.uint32), first))
+    keys, counts = np.concatenate(keys), np.concatenate(counts)
+    order = np.argsort(keys)
+    return keys[order], counts[order].astype(np.uint32)
+
+
+def requests(texts: DataFrame, n_buckets: int, wave: int = 0, waves: int = 1) -> DataFrame:
+    """bucket, block, the block's distinct n-grams there (sorted, as differences) and their counts in its training texts.
+
+    Only buckets that leave `wave` by `waves`.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for block in _unpacked(batch):
-                tokens = Tokens(block.raw, block.sizes)
-                out = block.held[tokens.text]
-                train, all_keys = [], []
-                for key in tokens.grams():
-                    all_keys.append(key[key > 0])
-                    train.append(key[~out & (key > 0)])
-                keys = _distinct(np.concatenate(all_keys))
-                seen = np.sort(np.concatenate(train))
-                first = np.flatnonzero(np.concatenate([[True], seen[1:] != seen[:-1]])) if len(seen) else np.zeros(0, np.int64)
-                counts = np.zeros(len(keys), np.uint32)
-                counts[np.searchsorted(keys, seen[first])] = np.diff(np.append(first, len(seen)))
+                keys, counts = counted(Tokens(block.raw, block.sizes), block.held)
                 bucket = _bucket_of(keys, n_buckets)
                 cuts = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])).tolist()
-                rows = [(int(bucket[a]), _squeezed(np.diff(keys[a:b], prepend=np.uint64(0))), _squeezed(counts[a:b])) for a, b in zip(cuts, [*cuts[1:], len(keys)])]
+                rows = [(int(bucket[a]), _squeezed(np.diff(keys[a:b], prepend=np.uint64(0))), _squeezed(counts[a:b])) for a, b in zip(cuts, [*cuts[1:], len(keys)]) if bucket[a] % waves == wave]
                 yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array(np.full(len(rows), block.block)), pa.array([r[1] for r in rows], pa.binary()), pa.array([r[2] for r in rows], pa.binary())], names=["bucket", "block", "keys", "counts"])
 
     return texts.mapInArrow(run, "bucket int, block long, keys binary, counts binary")
 
 
-def _distinct(keys: np.ndarray) -> np.ndarray:
-    keys = np.sort(keys)
-    return keys[np.concatenate([[True], keys[1:] != keys[:-1]])] if len(keys) else keys
-
-
 def totals(asked: DataFrame, n_buckets: int) -> DataFrame:
     """bucket, block, the counts over all blocks of the block's n-grams there; kinds and spoken of single tokens once a bucket."""
 
@@ -385,14 +392,16 @@ class Model:
         """Known tokens, base score and score of each text; total: the counts of the texts' distinct n-grams, sorted."""
         every = np.concatenate(keys)
         order = np.argsort(every)
-        new = np.empty(len(every), bool)
-        new[:1] = True
-        new[1:] = every[order][1:] != every[order][:-1]
-        rank = np.cumsum(new) - 1
-        if len(every) and every[order[0]] == 0:  # places without an n-gram
+        found = every[order]
+        new = np.empty(len(found), np.int32)
+        new[:1] = 0
+        new[1:] = found[1:] != found[:-1]
+        if len(found) and found[0] == 0:  # places without an n-gram
             total = np.concatenate([[0], total])
-        count = np.empty(len(every))
-        count[order] = total[rank]
+        del every, found
+        count = np.empty(len(order))
+        count[order] = total[np.cumsum(new, dtype=np.int32)]
+        del order, new
         count = count.reshape(len(keys), -1)
         contexts = []
         for k in range(len(keys) - 1):
@@ -411,7 +420,10 @@ def report(docs: DataFrame) -> DataFrame:
     size, ends = docs.agg(F.coalesce(F.sum(F.octet_length(F.col("text").cast("string"))), F.lit(0)), F.count_if(~corpus.held_out("doc_id", MODULUS))).first()
     texts, n_blocks = blocks(docs)
     n_buckets = max(1, -(-size // BUCKET_BYTES))
-    answers = corpus.stored(totals(requests(texts, n_buckets), n_buckets), "totals")
+    answers = None
+    for wave in range(WAVES):
+        part = corpus.stored(totals(requests(texts, n_buckets, wave, WAVES), n_buckets), "totals")
+        answers = part if answers is None else answers.unionByName(part)
     kinds, spoken = answers.agg(F.coalesce(F.sum("kinds"), F.lit(0)), F.coalesce(F.sum("spoken"), F.lit(0))).first()
     shared = spark.sparkContext.broadcast(Model(spoken, kinds, ends, spelling(byte_counts(texts))))
     names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
