@@ -7,6 +7,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 
@@ -45,10 +46,29 @@ def test_cascade_order_does_not_change_verdicts(spark):
     forward = sorted(r.doc_id is not None and r.doc_id for r in quality_cascade.accepted(docs, quality_cascade.RULES).collect())
     backward = sorted(r.doc_id is not None and r.doc_id for r in quality_cascade.accepted(docs, quality_cascade.RULES[::-1]).collect())
     assert forward == backward and forward
-    ranks = [e.rank for e in quality_cascade.estimates(docs)]
+    ranks = [e.rank for e in quality_cascade.estimates(pa.array([r[1] for r in rows()]))]
     assert len(ranks) == len(quality_cascade.RULES) and max(ranks) > 0
 
 
+@pytest.mark.parametrize("turn", range(6))
+def test_cascade_measures_survivors_only(turn):
+    texts = pa.array([r[1] for r in rows()] + ["# $ % & " * 30, "wow! " * 60 + "!" * 90, "same line of ours\n" * 40])
+    rules = quality_cascade.RULES[turn:] + quality_cascade.RULES[:turn]
+    whole = quality_cascade.Measures(texts)
+    bad = {r.name: r.rejects(whole) for r in rules}
+    keep, rounds = quality_cascade.cascade(texts, rules)
+    assert (keep == ~np.any(list(bad.values()), axis=0)).all()
+    left, need = np.ones(len(texts), bool), Counter()
+    uses = {"too_short": ["n_words"], "repeated_passages": ["n_words", "n_repeat_words"], "symbols": ["n_words", "n_symbols"], "shouting": ["n_words", "n_shouts"], "word_length": ["n_words", "word_chars"], "repeated_lines": ["n_dup_lines", "n_lines"]}
+    for rule in rules:
+        for m in uses[rule.name]:
+            need.setdefault(m, int(left.sum()))
+        left &= ~bad[rule.name]
+    assert rounds[0].taken == need and min(need.values()) < len(texts)
+    for name in quality_cascade.MEASURES:
+        assert (quality_cascade.complete(texts, rounds, name) == whole[name]).all()
+
+
 def test_simhash(spark):
     got = by_id(simhash_ball.report(frame(spark)))
     data = sorted(rows(), key=lambda r: (r[0] is None, r[0] or 0))
