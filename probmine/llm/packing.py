@@ -2,15 +2,18 @@
 
 An array counts the partially filled windows at each fill level. A document's rest (its length modulo
 the window) goes to the level at which the sum of squared counts grows least; ties go to the fullest.
-Whole windows of a long document are sequences of their own. At the end of a partition the pieces of
-the windows still open are laid end to end and cut anew into whole windows, and what is left is cut
-into powers of two, so no sequence needs padding.
+Whole windows of a long document are sequences of their own. At most MOST_OPEN windows are open: from there
+on levels wrap around, so that a rest may fill a window and go on in a new one, which the same sum decides.
+
+At the end of a partition the open windows, at most MOST_OPEN, fill each other, the fullest first and from the end of
+the emptiest, until one is left, which is cut into powers of two; so no sequence needs padding. `recut`
+marks what moved there.
 
 Every partition packs its own documents in one pass; texts don't move. Sequence ids hold the
 partition's number in their upper bits, so they are unique; a retried task gives the same rows.
 
-Defined results: a null or empty text has one id, the closing one; equal rows are packed one by one;
-an empty table gives no pieces.
+Defined results: a null or empty text has one id, the closing one; equal rows are packed one by one; a very
+long text is whole windows and a rest; other columns are ignored; an empty table gives no pieces.
 """
 
 from __future__ import annotations
@@ -28,6 +31,8 @@ from pyspark.sql import functions as F
 
 WINDOW = 4096
 CLOSING_ID = 2
+#: Windows that a partition holds open.
+MOST_OPEN = 32
 #: Words remembered by a worker; beyond it the memory starts anew.
 REMEMBERED = 400_000
 
@@ -111,37 +116,40 @@ def _tokenizer(path: str) -> WordTokenizer:
 class Levels:
     """Open windows by fill level."""
 
-    def __init__(self, window: int):
-        self.window = window
+    def __init__(self, window: int, most_open: int = MOST_OPEN):
+        self.window, self.most_open, self.n = window, most_open, 0
         self.counts = np.zeros(window + 1, np.int64)
         self.open: list[list[int]] = [[] for _ in range(window)]
 
     def place(self, size: int) -> tuple[int | None, int]:
-        """The window (None: a new one) and the level that a rest of `size` goes to."""
-        growth = self.counts[size:] - self.counts[: self.window - size + 1]  # halves of the change, less a constant
-        growth = 2 * growth + 2
-        growth[-1] -= 1 + 2 * self.counts[self.window]
-        growth[0] = 2 * self.counts[size] + 1 if size < self.window else 0
-        allowed = self.counts[: len(growth)] > 0
-        allowed[0] = True
-        growth = np.where(allowed, growth, np.iinfo(np.int64).max)
-        level = len(growth) - 1 - int(np.argmin(growth[::-1]))
+        """The window (None: a new one) and the level that a rest of `size` goes to; level + size may pass the window."""
+        levels = np.flatnonzero(self.counts)
+        after = (levels + size) % self.window
+        # how the sum of squares changes: one window leaves its level, and comes to another unless it is full
+        change = 1 - 2 * self.counts[levels] + np.where(after > 0, 2 * self.counts[after] + 1, 0)
+        if self.n < self.most_open:
+            fits = levels + size <= self.window
+            levels, change = np.append(levels[fits], 0), np.append(change[fits], 2 * self.counts[size] + 1)
+        best = np.flatnonzero(change == change.min())
+        level = int(levels[best].max())
         return (self.open[level].pop() if level else None), level
 
-    def moved(self, window: int, level: int, size: int) -> None:
-        if level:
-            self.counts[level] -= 1
-        if level + size < self.window:
-            self.counts[level + size] += 1
-            self.open[level + size].append(window)
+    def moved(self, window: int, level: int, upto: int) -> None:
+        """A window's fill goes from level to upto; 0 and the whole window aren't open."""
+        for at, step in ((level, -1), (upto, 1)):
+            if 0 < at < self.window:
+                self.counts[at] += step
+                self.n += step
+        if 0 < upto < self.window:
+            self.open[upto].append(window)
 
 
 class Packer:
-    """Packs documents in their order; yields pieces (doc_id, start, ids, doc_tokens, sequence, offset)."""
+    """Packs documents in their order; yields pieces (doc_id, start, ids, doc_tokens, sequence, offset, recut)."""
 
-    def __init__(self, window: int, first_sequence: int):
+    def __init__(self, window: int, first_sequence: int, most_open: int = MOST_OPEN):
         self.window, self.next = window, first_sequence
-        self.levels = Levels(window)
+        self.levels = Levels(window, most_open)
         self.held: dict[int, list[tuple]] = {}
 
     def _sequence(self) -> int:
@@ -152,37 +160,58 @@ class Packer:
         n = len(ids) // 4
         rest = n % self.window
         for start in range(0, n - rest, self.window):
-            yield doc_id, start, ids[4 * start : 4 * (start + self.window)], n, self._sequence(), 0
+            yield doc_id, start, ids[4 * start : 4 * (start + self.window)], n, self._sequence(), 0, False
         if not rest:
             return
         window, level = self.levels.place(rest)
-        if window is None:
-            window = self._sequence()
-            self.held[window] = []
-        self.levels.moved(window, level, rest)
-        self.held[window].append((doc_id, n - rest, ids[4 * (n - rest) :], n, window, level))
-        if level + rest == self.window:
-            yield from self.held.pop(window)
+        start = n - rest
+        while start < n:
+            if window is None:
+                window, level = self._sequence(), 0
+                self.held[window] = []
+            take = min(n - start, self.window - level)
+            self.levels.moved(window, level, level + take)
+            self.held[window].append((doc_id, start, ids[4 * start : 4 * (start + take)], n, window, level, False))
+            if level + take == self.window:
+                yield from self.held.pop(window)
+            start, window = start + take, None
 
     def finish(self) -> Iterator[tuple]:
-        left = sum(len(p[2]) // 4 for pieces in self.held.values() for p in pieces)
-        room = offset = 0
-        sequence = -1
-        for pieces in self.held.values():
-            for doc_id, start, ids, n, _, _ in pieces:
+        fill = lambda pieces: sum(len(p[2]) // 4 for p in pieces)
+        open_ = sorted(self.held.items(), key=lambda w: (-fill(w[1]), w[0]))
+        while len(open_) > 1:
+            target, pieces = open_.pop(0)
+            level = fill(pieces)
+            while level < self.window and open_:
+                _, giver = open_[-1]
+                doc_id, start, ids, n, window, offset, _ = giver.pop()
+                stay = max(0, len(ids) // 4 - (self.window - level))
+                if stay:
+                    giver.append((doc_id, start, ids[: 4 * stay], n, window, offset, False))
+                pieces.append((doc_id, start + stay, ids[4 * stay :], n, target, level, True))
+                level += len(ids) // 4 - stay
+                if not giver:
+                    open_.pop()
+            if level == self.window:
+                yield from pieces
+            else:
+                open_.append((target, pieces))
+        for _, pieces in open_:
+            left, room, sequence, offset = fill(pieces), 0, -1, 0
+            for doc_id, start, ids, n, *_ in pieces:
                 while ids:
                     if not room:
-                        room = min(self.window, 1 << (left.bit_length() - 1)) if left < self.window else self.window
+                        room = 1 << (left.bit_length() - 1)
                         sequence, offset = self._sequence(), 0
                     take = min(room, len(ids) // 4)
-                    yield doc_id, start, ids[: 4 * take], n, sequence, offset
+                    yield doc_id, start, ids[: 4 * take], n, sequence, offset, True
                     ids, start = ids[4 * take :], start + take
                     room, offset, left = room - take, offset + take, left - take
         self.held.clear()
 
 
 def packed(docs: DataFrame, window: int = WINDOW, path: str | None = None, with_ids: bool = False) -> DataFrame:
-    """One row per piece; with_ids adds the ids themselves."""
+    """One row per piece; with_ids adds the ids themselves instead of the mark `recut`."""
     path = path or tokenizer_path()
     closing = np.array([CLOSING_ID], "<u4").tobytes()
     names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
@@ -196,7 +225,9 @@ def packed(docs: DataFrame, window: int = WINDOW, path: str | None = None, with_
         if with_ids:
             bounds = np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32)
             columns.append(pa.ListArray.from_arrays(pa.array(bounds), pa.array(np.frombuffer(b"".join(ids), "<i4"))))
-        return pa.RecordBatch.from_arrays(columns, names=names + ["ids"] * with_ids)
+        else:
+            columns.append(pa.array([p[6] for p in pieces], pa.bool_()))
+        return pa.RecordBatch.from_arrays(columns, names=names + ["ids" if with_ids else "recut"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         packer = Packer(window, TaskContext.get().partitionId() << 40)
@@ -212,5 +243,5 @@ def packed(docs: DataFrame, window: int = WINDOW, path: str | None = None, with_
         if rest:
             yield emit(rest)
 
-    schema = ", ".join(f"{x} long" for x in names) + (", ids array<int>" if with_ids else "")
+    schema = ", ".join(f"{x} long" for x in names) + (", ids array<int>" if with_ids else ", recut boolean")
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)

@@ -167,7 +167,50 @@ def test_packer_prefers_fewer_squares():
     for window, size in enumerate((3, 3, 3)):
         where, level = levels.place(size)
         assert (where, level) == ((None, 0) if window != 1 else (0, 3))
-        levels.moved(window if where is None else where, level, size)
+        levels.moved(window if where is None else where, level, level + size)
+
+
+@pytest.mark.parametrize("most_open", [2, 5, 64])
+def test_each_placement_has_the_least_sum_of_squares(most_open):
+    rng = np.random.default_rng(most_open)
+    packer, window = packing.Packer(16, 0, most_open), 16
+    out = []
+    for doc in range(400):
+        n = int(rng.integers(1, 40))
+        rest, counts = n % window, packer.levels.counts.copy()
+        out += packer.add(doc, np.arange(n, dtype="<u4").tobytes())
+        if not rest:
+            continue
+        best = []
+        for level in range(window):
+            if level and not counts[level]:
+                continue
+            if not level and counts.sum() >= most_open or level + rest > window and counts.sum() < most_open:
+                continue
+            after = counts.copy()
+            after[level] -= level > 0
+            upto = (level + rest) % window
+            after[upto] += upto > 0
+            best.append(int((after**2).sum()))
+        now = packer.levels.counts
+        assert int((now**2).sum()) == min(best) and now.sum() == len(packer.held) <= most_open
+    inside = sum(len(p[2]) // 4 for p in out)
+    tail = list(packer.finish())
+    assert sum(len(p[2]) // 4 for p in tail) <= most_open * window
+    sequences, pieces = defaultdict(list), defaultdict(list)
+    for doc, start, ids, n, sequence, offset, recut in out + tail:
+        sequences[sequence].append((offset, len(ids) // 4))
+        pieces[doc].append((start, len(ids) // 4, n))
+        assert np.frombuffer(ids, "<u4").tolist() == list(range(start, start + len(ids) // 4))
+    short = []
+    for spans in sequences.values():
+        assert [a for a, _ in sorted(spans)] == list(np.cumsum([0] + [n for _, n in sorted(spans)][:-1]))
+        total = sum(n for _, n in spans)
+        assert total & (total - 1) == 0
+        short += [total] * (total < window)
+    assert len(set(short)) == len(short) and inside > 0
+    for spans in pieces.values():
+        assert [a for a, *_ in sorted(spans)] == list(np.cumsum([0] + [n for _, n, _ in sorted(spans)][:-1])) and sum(n for _, n, _ in spans) == spans[0][2]
 
 
 def test_word_tokenizer_equals_the_tokenizer():
