@@ -9,7 +9,8 @@ Base kinds: email, ip, card, phone. Added kinds: handle (an @name that is no add
 (with its mod-97 check). Added spans never overlap base spans.
 
 Defined results: null or empty text has no spans; repeated rows give equal rows; a doc_id may be
-null; an empty table gives an empty result.
+null; a very long text is searched whole, each pattern in time in proportion to it; other columns are
+ignored by `report` and kept by `redacted`; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -32,10 +33,12 @@ SCHEMES = ["://", "mailto:"]
 
 _LOCAL = frozenset(string.ascii_letters + string.digits + "._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
-_QUAD = re.compile(r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+")
+_QUAD = re.compile(r"(?<![0-9])[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
-_AFTER_CUE = re.compile(r"(?:\x20*(?:number|no\.?|nr\.?|#))?\x20*[:=#]?\x20*((?=[A-Z0-9-]*[0-9][A-Z0-9-]*[0-9][A-Z0-9-]*[0-9])[A-Z0-9][A-Z0-9-]{4,33})(?![A-Za-z0-9])")
+_AFTER_CUE = re.compile(r"(?:\x20*(?:number|no\.?|nr\.?|#))?\x20*[:=#]?\x20*([A-Z0-9][A-Z0-9-]{4,33})(?![A-Za-z0-9])")
+#: Digits that an identifier after a cue has at least.
+LEAST_DIGITS = 3
 _HANDLE = re.compile(r"@([A-Za-z_][A-Za-z0-9_]{2,29})(?![A-Za-z0-9_@.])")
 _USER = re.compile(r"://([A-Za-z0-9._%+-]+)(?::[^\s@/]*)?@")
 _LOWER = str.maketrans(string.ascii_uppercase, string.ascii_lowercase)
@@ -108,7 +111,8 @@ class Finder:
                     added.append(("url_user", m.start(1), m.end(1)))
             elif (at == 0 or not text[at - 1].isalnum()) and (m := _AFTER_CUE.match(text, last + 1)):
                 value = m.group(1)
-                added.append(("iban" if iban_valid(value) else "account", m.start(1), m.end(1)))
+                if sum(c in string.digits for c in value) >= LEAST_DIGITS:
+                    added.append(("iban" if iban_valid(value) else "account", m.start(1), m.end(1)))
         for m in _QUAD.finditer(text):
             if all(len(p.lstrip("0")) <= 3 and int(p.lstrip("0") or 0) <= 255 for p in m.group().split(".")):
                 base.append(("ip", m.start(), m.end()))
@@ -117,8 +121,8 @@ class Finder:
                 digits = m.group().replace(" ", "").replace("-", "")
                 if 12 <= len(digits) <= 19 and luhn(digits):
                     base.append(("card", m.start(), m.end()))
-        free = [s for s in added if not any(s[1] < b and a < s[2] for _, a, b in base)]
-        return base, free
+        cover = spans.Cover(base)
+        return base, [s for s in added if not cover.meets(s[1], s[2])]
 
 
 def report(docs: DataFrame) -> DataFrame:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+from bisect import bisect_right
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -13,6 +14,30 @@ from pyspark.sql import functions as F
 Span = tuple[str, int, int]
 
 
+class Cover:
+    """The stretches that spans cover together, for lookups by halving."""
+
+    def __init__(self, spans: list[Span]):
+        self._starts: list[int] = []
+        self._ends: list[int] = []
+        for _, a, b in sorted(spans, key=lambda s: s[1]):
+            if self._ends and a < self._ends[-1]:
+                self._ends[-1] = max(self._ends[-1], b)
+            else:
+                self._starts.append(a)
+                self._ends.append(b)
+
+    def holds(self, start: int, end: int) -> bool:
+        """One stretch has all of it."""
+        i = bisect_right(self._starts, start) - 1
+        return i >= 0 and end <= self._ends[i]
+
+    def meets(self, start: int, end: int) -> bool:
+        """Some stretch has a part of it."""
+        i = bisect_right(self._starts, end - 1) - 1
+        return i >= 0 and self._ends[i] > start
+
+
 def joined(spans: list[Span], kinds: list[str]) -> str:
     """kind:start:end by start, then kind as listed, comma-joined."""
     rank = {kind: i for i, kind in enumerate(kinds)}

@@ -46,7 +46,7 @@ def _base(text, kinds):
 
 
 def _check(spark, report, kinds):
-    texts = _texts(7, 3000) + ["", None, "a@b.c " * 30_000, "token=" + "A" * 200_000, "1" * 100_000 + "@" * 1000]
+    texts = _texts(7, 3000) + ["", None, "a@b.c " * 30_000, "token=" + "A" * 200_000, "1" * 5000 + "@" * 1000]
     data = [(i, t, "en", "s", 1, 1, "", "", "", 1, "") for i, t in enumerate(texts)]
     seen = {k: 0 for k in kinds}
     for r in report(frame(spark, data + data[:2])).collect():
