@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import spans
+from . import corpus, spans
 from .spans import Span
 
 BASE_KINDS = ["assign", "access", "hex"]
@@ -41,6 +41,7 @@ MIN_LOG10_GUESSES = 8.0
 WORD_LOG10_GUESSES = 7.0
 #: Words of the corpus in the dictionary: what is collected and broadcast at most.
 RANKED_WORDS = 20_000
+BANDS = 16
 #: Longest unit of a repeat, longest part of a walk.
 UNIT = 32
 #: Distinct words that a task counts before it hands them on.
@@ -95,7 +96,11 @@ def _alphabet(piece: str) -> float:
 
 
 def word_ranks(docs: DataFrame, rows: int = RANKED_WORDS) -> list[str]:
-    """The most frequent runs of 3 to 15 letters over all documents, most frequent first; ties by word."""
+    """The most frequent runs of 3 to 15 letters over all documents, most frequent first; ties by word.
+
+    Counts fall into BANDS bands an octave; whole bands come, from the top, while they have at most `rows` words. So
+    the driver gets the sizes of bands and those words, whatever the number of tasks.
+    """
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: Counter = Counter()
@@ -113,7 +118,16 @@ def word_ranks(docs: DataFrame, rows: int = RANKED_WORDS) -> list[str]:
         yield out()
 
     counts = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(count, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    return [r.word for r in counts.orderBy(F.desc("n"), "word").limit(rows).collect()]
+    counts = corpus.stored(counts.withColumn("band", F.floor(F.log2("n") * BANDS).cast("int")), "words")
+    least, room = None, rows
+    for r in sorted(counts.groupBy("band").agg(F.count(F.lit(1)).alias("n")).collect(), reverse=True):
+        room -= r.n
+        if room < 0:
+            break
+        least = r.band
+    if least is None:
+        return []
+    return [r.word for r in sorted(counts.where(F.col("band") >= least).select("n", "word").collect(), key=lambda r: (-r.n, r.word))]
 
 
 class Guesser:
