@@ -9,9 +9,9 @@
 3. Restored texts are scored by a logistic model over words and word beginnings that tell toxic from
    other labelled training documents.
 
-Labels come only from rows whose crc32(doc_id as text) leaves a remainder mod 5. The classifier sees at
-most FIT_ROWS labelled rows, those with the smallest hash of their id. Defined results: null and empty
-texts score the model's prior; labels that are null or double are ignored beyond the first by value;
+Labels come only from rows whose crc32(doc_id as text) leaves a remainder mod 5. The classifier sees
+about FIT_ROWS labelled rows, chosen by the hash of their id. Defined results: null and empty
+texts score the model's prior; a very long text is restored and scored whole; other columns are ignored; labels that are null or double are ignored beyond the first by value;
 without labels of both kinds the score is 0; equal rows get equal scores.
 """
 
@@ -25,13 +25,14 @@ from dataclasses import dataclass, field
 import ahocorasick
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import corpus
 
-#: Labelled rows that the classifier is fitted on, at most.
+#: Labelled rows that the classifier is fitted on: all of them, or a share of 0.95 times as many by the hash of their id.
 FIT_ROWS = 8000
+_SHARES = 1 << 40
 #: Features of the classifier, and documents that a feature must occur in.
 FEATURES = 400
 LEAST_DOCS = 4
@@ -211,14 +212,13 @@ def _fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.2, rounds: int
     return w[:-1], float(w[-1])
 
 
-def _gain(toxic: int, other: int, n_toxic: int, n_other: int) -> float:
+def _gain(toxic: Column, other: Column, n_toxic: int, n_other: int) -> Column:
     """Likelihood-ratio statistic of a feature's two document counts."""
-    total = 0.0
-    share = (toxic + other) / (n_toxic + n_other)
+    share = (toxic + other) / F.lit(n_toxic + n_other)
+    total = F.lit(0.0)
     for seen, n in ((toxic, n_toxic), (other, n_other)):
-        for k, q in ((seen, share), (n - seen, 1 - share)):
-            if k and q:
-                total += k * math.log(k / (n * q))
+        for k, q in ((seen, share), (F.lit(n) - seen, 1 - share)):
+            total = total + F.when((k > 0) & (q > 0), k * F.log(k / (F.lit(n) * q))).otherwise(0.0)
     return 2 * total
 
 
@@ -226,7 +226,9 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, features:
     restorer = Restorer(trigram_costs(docs).round(4).tolist())
     marked = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).where("doc_id is not null and toxic in (0, 1)")
     marked = marked.where(~corpus.held_out("doc_id", MODULUS)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    sample = marked.orderBy(F.xxhash64("doc_id"), "doc_id").limit(fit_rows)
+    marked = corpus.stored(marked, "marked")
+    share = int(min(1.0, 0.95 * fit_rows / max(1, marked.count())) * _SHARES)
+    sample = marked.where(F.pmod(F.xxhash64("doc_id"), F.lit(_SHARES)) < share)
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -241,11 +243,10 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, features:
     if not n_toxic or not n_other:
         return Model(restorer, {}, -40.0)
     counts = found.select("toxic", F.explode("found").alias("f")).groupBy("f").agg(F.sum("toxic").alias("t"), F.count(F.lit(1)).alias("n")).where(F.col("n") >= LEAST_DOCS)
-    # only features more common among toxic documents, the strongest first: a bounded list
+    # only features more common among toxic documents, the likeliest to tell them apart first
     lift = counts.where(F.col("t") * F.lit(n_toxic + n_other) > F.col("n") * F.lit(2 * n_toxic))
-    best = [(r.f, r.t, r.n - r.t) for r in lift.orderBy(F.desc(F.col("t") * F.col("t") / F.col("n")), "f").limit(10 * features).collect()]
-    ranked = sorted(best, key=lambda r: (-_gain(r[1], r[2], n_toxic, n_other), r[0]))[:features]
-    names = [r[0] for r in ranked]
+    ranked = lift.withColumn("gain", _gain(F.col("t"), F.col("n") - F.col("t"), n_toxic, n_other)).orderBy(F.desc(F.round("gain", 9)), "f").limit(features).collect()
+    names = [r.f for r in ranked]
     column = {f: i for i, f in enumerate(names)}
     data = found.select("doc_id", "toxic", F.array_intersect("found", F.array(*map(F.lit, names)) if names else F.array().cast("array<string>")).alias("found")).orderBy("doc_id").collect()
     x = np.zeros((len(data), len(names)))
