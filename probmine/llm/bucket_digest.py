@@ -6,7 +6,8 @@ counts: 130 hex digits. Two digests compare by a bounded score: quartile steps
 summed over the buckets (three steps count six) plus the difference of the length codes.
 
 Defined results: a null text is the empty text; texts of fewer than five bytes are padded with zero
-bytes for the windows; equal texts have equal digests; the likeness of equal digests is 1.
+bytes for the windows; equal texts have equal digests; the likeness of equal digests is 1; a very long text
+is counted whole, in stretches; other columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -24,6 +25,8 @@ from . import corpus
 
 BUCKETS = 256
 WINDOW = 5
+#: Parts of the descending line of documents; each is one task and one bound on the driver.
+MOST_PARTS = 1 << 14
 #: Offsets in the window of the six triplets; the first byte is in each.
 TRIPLETS = ((0, 1, 2), (0, 1, 3), (0, 2, 3), (0, 1, 4), (0, 2, 4), (0, 3, 4))
 #: Score of a bucket by how many quartiles apart the two texts have it.
@@ -87,11 +90,11 @@ def in_order(docs: DataFrame, rows_per_part: int = 4000) -> DataFrame:
 
     The first row of the next part is also in each part, marked as copied, so that every row finds its
     successor in its own part; the last part has the very first row. Only the parts' bounds are known
-    to the driver. Texts move once.
+    to the driver, MOST_PARTS of them; with more rows parts grow, and are sorted outside memory. Texts move once.
     """
     ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"))
     n, low, high = ids.agg(F.count(F.lit(1)), F.min("doc_id"), F.max("doc_id")).first()
-    parts = max(1, min(n // rows_per_part, 1 << 14))
+    parts = max(1, min(n // rows_per_part, MOST_PARTS))
     cuts = sorted(set(int(q) for q in ids.approxQuantile("doc_id", [k / parts for k in range(1, parts)], 0.1 / parts))) if parts > 1 and low is not None else []
     cuts = sorted(c for c in cuts if low <= c < high) if cuts else []
     # part p has the ids in (cuts[-p - 1], cuts[-p]]; nulls come last. The cut is found by its row of a square table, then in the row
@@ -118,7 +121,7 @@ def in_order(docs: DataFrame, rows_per_part: int = 4000) -> DataFrame:
     there = F.struct(previous.alias("part"), F.lit(True).alias("copied"))
     at = F.when(F.col("doc_id").eqNullSafe(first), F.array(here, there)).otherwise(F.array(here))
     spread = placed.withColumn("at", F.explode(at)).select("at.part", "at.copied", "doc_id", "text")
-    return spread.repartition("part").sortWithinPartitions("part", "copied", F.desc_nulls_last("doc_id"), "text")
+    return spread.repartitionById(len(cuts) + 1, F.col("part")).sortWithinPartitions("part", "copied", F.desc_nulls_last("doc_id"), "text")
 
 
 def report(docs: DataFrame) -> DataFrame:

@@ -8,7 +8,9 @@ links, without emitting pairs. Links are verified by their bit count. Exact copi
 and are one row from the start, so a group of copies of any size costs as much as one document.
 
 Defined results: a text without words (null too) has fingerprint zero and is linked like any other;
-equal rows each get a row; a null doc_id can't be a component's name unless all ids there are null.
+equal rows each get a row; a null doc_id can't be a component's name unless all ids there are null; a very long
+text is hashed whole, in stretches; other columns are ignored by `report` and kept by `deduplicated`; an empty
+table gives an empty result.
 """
 
 from __future__ import annotations
@@ -71,8 +73,18 @@ def fingerprints(docs: DataFrame, width: int = 3, strip_marks: bool = False) ->
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, fp long")
 
 
+#: Rows of a task that multiplies them.
+SPREAD_ROWS = 10_000
+
+
+def spread(rows: DataFrame) -> DataFrame:
+    return rows.repartition(max(1, -(-rows.count() // SPREAD_ROWS)))
+
+
 def links(distinct: DataFrame) -> DataFrame:
     """(u, v), u > v: a star of verified links in each ball. `distinct` has the fingerprints in column fp."""
+    # rows multiply here, so a few small files are dealt out first
+    distinct = spread(distinct)
     flips = F.array(F.lit(0).cast("long"), *(F.lit((1 << b) - (1 << 64 if b == 63 else 0)).cast("long") for b in range(BITS)))
     variants = distinct.select("fp", F.explode(flips).alias("flip")).select("fp", F.col("fp").bitwiseXOR(F.col("flip")).alias("variant"))
     met = variants.groupBy("variant").agg(F.min("fp").alias("v"), F.max("fp").alias("top"), F.collect_list("fp").alias("all")).where("v < top")
@@ -200,7 +212,7 @@ def _alike_sizes(a: str, b: str):
 
 def met_members(texts: DataFrame) -> DataFrame:
     """key, first, size of the texts that meet another one at a key, with v and v_size of the key's smallest id."""
-    met = texts.select("first", "size", F.explode("keys").alias("key"))
+    met = spread(texts.select("first", "size", "keys")).select("first", "size", F.explode("keys").alias("key"))
     least = met.groupBy("key").agg(F.min(F.struct("first", "size")).alias("least"), F.max("first").alias("top")).where("least.first < top")
     return met.join(least.select("key", F.col("least.first").alias("v"), F.col("least.size").alias("v_size")), "key")
 

@@ -1,6 +1,7 @@
 """Each operator against brute force on a small corpus, and its defined results on hard inputs."""
 
 import hashlib
+import itertools
 import math
 import re
 import zlib
@@ -222,6 +223,29 @@ def test_word_tokenizer_equals_the_tokenizer():
         assert np.frombuffer(raw, "<u4").tolist() == t.encode(text, add_special_tokens=False).ids
 
 
+def _plain_digest(text):
+    """Quartile digest by counting every window in turn."""
+    raw = text.encode().ljust(5, b"\0")
+    counts = [0] * 256
+    for i in range(len(raw) - 4):
+        for x, y in itertools.combinations(range(1, 5), 2):
+            a, b, c = (bucket_digest._TABLES[k][raw[i + k]] for k in (0, x, y))
+            counts[a ^ b ^ c] += 1
+    q1, q2, q3 = (sorted(counts)[k] for k in (63, 127, 191))
+    codes = [0 if n <= q1 else 1 if n <= q2 else 2 if n <= q3 else 3 for n in counts]
+    body = "".join(f"{codes[k] * 64 + codes[k + 1] * 16 + codes[k + 2] * 4 + codes[k + 3]:02x}" for k in range(0, 256, 4))
+    return f"{min(255, round(8 * math.log2(len(text.encode()) + 1))):02x}{body}"
+
+
+def _plain_likeness(a, b):
+    if a == b:
+        return 1.0
+    codes = lambda d: [int(x, 16) >> s & 3 for x in d[2:] for s in (2, 0)]
+    score = sum({0: 0, 1: 1, 2: 2, 3: 6}[abs(x - y)] for x, y in zip(codes(a), codes(b)))
+    score += min(32, max(0, abs(int(a[:2], 16) - int(b[:2], 16)) - 1))
+    return max(0.0, 1 - score / 512)
+
+
 @pytest.mark.parametrize("per_part", [5, 4000])
 def test_digests(spark, per_part, monkeypatch):
     plain = bucket_digest.in_order
@@ -231,9 +255,10 @@ def test_digests(spark, per_part, monkeypatch):
     want = []
     for k, (i, text) in enumerate(data):
         after = data[(k + 1) % len(data)][1]
-        changed = bucket_digest.edited(text, after)
-        a, b, c = map(bucket_digest.digest, (text, changed, after))
-        want.append((i, len(text), hashlib.sha256(changed.encode()).hexdigest(), a, b, bucket_digest.likeness(a, b), bucket_digest.likeness(a, c)))
+        third = len(text) // 3
+        changed = text[: len(text) - third] + after[:third]
+        a, b, c = map(_plain_digest, (text, changed, after))
+        want.append((i, len(text), hashlib.sha256(changed.encode()).hexdigest(), a, b, _plain_likeness(a, b), _plain_likeness(a, c)))
     order = lambda r: (r[0] is None, r[0] or 0, r[2])
     assert sorted(map(tuple, got), key=order) == sorted(want, key=order)
 
