@@ -1,25 +1,31 @@
 """Removal of long word passages that also occur in a document with a smaller id.
 
-Windows of `width` words are the edges of a de Bruijn graph over words (from a window's first
-width - 1 words to its last). Two windows of different documents that are equal share, too, the
+Windows of `width` words are the edges of a de Bruijn graph whose nodes are the runs of width - 1 words that
+begin and end them. Only edges that occur in two documents matter, and two equal windows share, too, the
 sub-window of ANCHOR words with the smallest hash. So:
 
-0. A text that is a copy of a smaller id's is one span as a whole.
+0. A text that is a copy of a smaller id's (by SHA-256) is one span as a whole.
 1. Anchors. Each document gives the distinct hashes of its windows' smallest sub-windows: about one in
    four words. A join keeps the anchors that occur in more than one document; a window without such an
    anchor is no repeated edge.
-2. Edges. Documents that still have anchors give their windows on those anchors: the repeated edges
-   meet by a 64-bit hash and 16 bits of another, and each gets the smallest id that has it.
-3. Compaction. Consecutive edges of a document with one source are a nonbranching path; a path becomes
-   one span (first window, last window, source document).
-4. Coordinates. Spans go back to their document, and the words they cover leave.
-
-Hot passages: anchors and edges are pre-aggregated to (smallest id, largest id) before they move, and
-the joins that carry occurrences can be split by Spark, as no step needs all rows of a key together.
+2. Edges. Documents that still have anchors give their windows on those anchors; the repeated edges
+   meet by 96 bits of hash, and each gets the first place (document, word) among the smallest ids that has it.
+3. Nodes. The texts that hold those places give each repeated edge its two nodes. A node joins its edges into
+   one path if a single edge comes in and a single one goes out.
+4. Compaction. An edge goes on with its predecessor's path if the node between them doesn't branch and the
+   predecessor's place is the word before; so a path is one stretch of one source document. A document's
+   windows that follow a path word by word are one span (first window, last window, source, place there).
+5. Coordinates. The source documents give the SHA-256 of the words at each span's place; a document whose own
+   words differ keeps them. Verified spans go, and the words they cover leave.
+
+Hot passages: anchors, edges and nodes are pre-aggregated before they move, copies are matched in salted parts, and the
+joins that carry occurrences can be split by Spark, as no step needs all rows of a key together. Only one document's
+own lists come together in a row.
 
 Defined results: a null text has no words; a document shorter than a window keeps all; documents with
 equal ids are one document (their windows don't count against each other) but keep their own rows;
-null ids count as larger than all others and equal to each other; an empty table gives no rows.
+null ids count as larger than all others and equal to each other; a very long text is hashed and cut whole;
+other columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -41,6 +47,8 @@ ANCHOR = 6
 #: Last window of a span that covers a whole text.
 _ALL = (1 << 31) - 1
 _LAST = np.iinfo(np.int64).max
+#: Parts in which the rows of one text look up their smallest id.
+SALTS = 16
 
 
 def _minima(hashes: np.ndarray, span: int) -> np.ndarray:
@@ -52,6 +60,12 @@ def _minima(hashes: np.ndarray, span: int) -> np.ndarray:
     return np.minimum(low[: len(low) - (span - have)], low[span - have :]) if have < span else low
 
 
+def edge_hashes(words: np.ndarray, owner: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """64 and 32 bits of each window of one text."""
+    other = wa.mixed(words ^ np.uint64(0x5851F42D4C957F2D))
+    return wa.window_hashes(words, owner, width)[1].view(np.int64), (wa.window_hashes(other, owner, width)[1] >> np.uint64(32)).astype(np.uint32).view(np.int32)
+
+
 class Windows:
     """Windows of a slice of texts: their positions, owners, two hashes and anchors."""
 
@@ -64,7 +78,7 @@ class Windows:
         if n <= 0:
             self.at = np.zeros(0, np.int64)
             self.anchor = np.zeros(0, np.int64)
-            self.edge = np.zeros(0, np.int64)
+            self.edge, self.check = np.zeros(0, np.int64), np.zeros(0, np.int32)
             return
         small = np.zeros(len(words) - anchor + 1, np.uint64)
         for k in range(anchor):
@@ -72,49 +86,57 @@ class Windows:
         self.at = np.flatnonzero(self.owner[:n] == self.owner[width - 1 :])
         self.anchor = _minima(wa.mixed(small), width - anchor + 1)[self.at].view(np.int64)
         if edges:
-            self.edge = wa.window_hashes(words, self.owner, width)[1].view(np.int64)
+            self.edge, self.check = edge_hashes(words, self.owner, width)
 
 
 def _rows(docs: DataFrame) -> DataFrame:
-    """Order key (null last), a hash that tells apart texts of one id, id and text."""
+    """Order key (null last), a hash that tells apart texts of one id, part (that hash for rows without an id, else 0), id and text."""
     text = F.col("text").cast("string")
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(int(_LAST))).alias("key"), F.xxhash64(text).alias("tx"), F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"))
+    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(int(_LAST))).alias("key"), F.xxhash64(text).alias("tx"), F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"))
+    return rows.select("key", "tx", _part("key", "tx").alias("part"), "doc_id", "text")
+
+
+def _part(key: str, tx: str):
+    return F.when(F.col(key) == int(_LAST), F.col(tx)).otherwise(F.lit(0).cast("long"))
 
 
 def anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
-    """(key, anchor), distinct within a document."""
+    """(key, part, anchor), distinct within a document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in corpus.slices(batches):
-            w = Windows(part.column(1), width, anchor, edges=False)
+            w = Windows(part.column(2), width, anchor, edges=False)
             owner = w.owner[w.at] if len(w.at) else w.at
             order = np.lexsort((w.anchor, owner))
             o, a = owner[order], w.anchor[order]
             new = np.ones(len(o), bool)
             new[1:] = (o[1:] != o[:-1]) | (a[1:] != a[:-1])
-            keys = part.column(0).to_numpy(zero_copy_only=False)
-            yield pa.RecordBatch.from_arrays([pa.array(keys[o[new]], pa.int64()), pa.array(a[new])], names=["key", "anchor"])
+            keys, parts = (part.column(k).to_numpy(zero_copy_only=False)[o[new]] for k in (0, 1))
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(parts, pa.int64()), pa.array(a[new])], names=["key", "part", "anchor"])
 
-    return rows.select("key", "text").mapInArrow(run, "key long, anchor long")
+    return rows.select("key", "part", "text").mapInArrow(run, "key long, part long, anchor long")
 
 
 def key_facts(rows: DataFrame) -> DataFrame:
     """For every key: texts (how many it has), and source: the smallest key with its text, if it has one text only.
 
-    Where the source is smaller the row is a copy: all its windows start there too, so it needs no edges.
+    Where the source is smaller the row is a copy: all its windows start there too, so it needs no edges. A text's
+    rows look up its smallest key in SALTS parts, as a third of all rows may have it.
     """
-    prints = corpus.stored(rows.select("key", "tx", F.xxhash64(F.lit(7), "text").alias("ty")), "prints")
-    least = prints.groupBy("tx", "ty").agg(F.min("key").alias("source"))
-    marked = prints.join(least, ["tx", "ty"]).select("key", "tx", "source")
+    prints = rows.select("key", "tx", F.unhex(F.sha2(F.coalesce("text", F.lit("")), 256)).alias("print"), F.pmod(F.xxhash64("key"), F.lit(SALTS)).cast("int").alias("salt"))
+    prints = corpus.stored(prints, "prints")
+    least = prints.groupBy("print").agg(F.min("key").alias("source"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    least = least.select("print", "source", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    marked = prints.join(least, ["print", "salt"], "left").select("key", "tx", F.coalesce("source", "key").alias("source"))
     return corpus.stored(marked.groupBy("key").agg(F.min("source").alias("source"), F.countDistinct("tx").alias("texts")), "keys")
 
 
 def repeated_anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
-    """key and the list of its anchors that occur in other documents too."""
+    """key, part and the list of the document's anchors that occur in other documents too."""
     found = anchors(rows, width, anchor)
     shared = found.groupBy("anchor").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low < high").select("anchor")
     shared = corpus.stored(shared, "shared")  # so that the join below has plain exchanges on both sides, whose hot keys Spark can split
-    return found.join(shared, "anchor", "left_semi").groupBy("key").agg(F.collect_set("anchor").alias("shared"))
+    return found.join(shared, "anchor", "left_semi").groupBy("key", "part").agg(F.collect_set("anchor").alias("shared"))
 
 
 def edges(rows: DataFrame, shared: DataFrame, width: int, anchor: int) -> DataFrame:
@@ -133,11 +155,81 @@ def edges(rows: DataFrame, shared: DataFrame, width: int, anchor: int) -> DataFr
             first_word = np.searchsorted(w.owner, np.arange(part.num_rows))
             o = owner[hit]
             keys, tx = (part.column(k).to_numpy(zero_copy_only=False)[o] for k in (0, 1))  # tx is 0 where an id has one text
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(tx, pa.int64()), pa.array((w.at[hit] - first_word[o]).astype(np.int32)), pa.array(w.edge[hit]), pa.array(w.anchor[hit].astype(np.int16))], names=["key", "tx", "first", "a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(tx, pa.int64()), pa.array((w.at[hit] - first_word[o]).astype(np.int32)), pa.array(w.edge[hit]), pa.array(w.check[hit])], names=["key", "tx", "first", "a", "b"])
+
+    tx = F.when((F.col("texts") > 1) | (F.col("key") == int(_LAST)), F.col("tx")).otherwise(F.lit(0)).alias("tx")
+    texts = rows.select("key", "tx", "part", "text").join(shared, ["key", "part"]).select("key", tx, "text", "shared")
+    return texts.mapInArrow(run, "key long, tx long, first int, a long, b int")
+
+
+def _at_sources(rows: DataFrame, places: DataFrame) -> DataFrame:
+    """The texts of the places' documents (low, stx; 0: whichever text the id has) beside `places`' other columns.
+
+    A source is never without an id, as those come last.
+    """
+    texts = rows.where(F.col("key") < int(_LAST)).select(F.col("key").alias("low"), "tx", "text")
+    return texts.join(places, "low").where((F.col("stx") == 0) | (F.col("stx") == F.col("tx"))).drop("tx")
+
+
+def nodes(rows: DataFrame, least: DataFrame, width: int) -> DataFrame:
+    """(low, stx, at, a, b, x, y): each repeated edge at its first place, with the hashes of its first and last width - 1 words."""
 
-    tx = F.when(F.col("texts") > 1, F.col("tx")).otherwise(F.lit(0)).alias("tx")
-    texts = rows.select("key", "tx", "text").join(shared, "key").select("key", tx, "text", "shared")
-    return texts.mapInArrow(run, "key long, tx long, first int, a long, b smallint")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in corpus.slices(batches):
+            data, bounds = corpus.text_bytes(part.column(1))
+            starts, ends, owner = wa.word_bounds(data, bounds)
+            words = wa.RangeHash(data).of(starts, ends)
+            first_word = np.searchsorted(owner, np.arange(part.num_rows))
+            lists = part.column(3)
+            of = np.repeat(np.arange(part.num_rows), lists.value_lengths().to_numpy(zero_copy_only=False))
+            at = lists.flatten().to_numpy()
+            a, b = (np.zeros(len(words), t) for t in (np.int64, np.int32))
+            x = np.zeros(len(words), np.int64)
+            place, node = wa.window_hashes(words, owner, width - 1)
+            x[place] = node.view(np.int64)
+            place = wa.window_hashes(words, owner, width)[0]
+            a[place], b[place] = edge_hashes(words, owner, width)
+            i = first_word[of] + at
+            low, stx = (part.column(k).to_numpy()[of] for k in (0, 2))
+            yield pa.RecordBatch.from_arrays([pa.array(low), pa.array(stx), pa.array(at), pa.array(a[i]), pa.array(b[i]), pa.array(x[i]), pa.array(x[i + 1])], names=["low", "stx", "at", "a", "b", "x", "y"])
+
+    places = least.groupBy("low", "stx").agg(F.collect_list("at").alias("places"))
+    texts = _at_sources(rows, places).select("low", "text", "stx", "places")
+    return texts.mapInArrow(run, "low long, stx long, at int, a long, b int, x long, y long")
+
+
+def paths(graph: DataFrame) -> DataFrame:
+    """low, stx, at, a, b and path: the first place of the edge's nonbranching path.
+
+    A node doesn't branch if all edges out of it end in one node and all edges into it begin in one; rows that
+    repeat an edge therefore count once.
+    """
+    place = F.struct("low", "stx", "at")
+    out = graph.groupBy(F.col("x").alias("node")).agg(F.min("y").alias("y"), F.max("y").alias("z"), F.min(place).alias("after")).where("y = z")
+    into = graph.groupBy(F.col("y").alias("node")).agg(F.min("x").alias("x"), F.max("x").alias("z"), F.min(place).alias("before")).where("x = z")
+    joined = out.join(into, "node").where("after.low = before.low and after.stx = before.stx and after.at = before.at + 1")
+    goes_on = joined.select("after.low", "after.stx", "after.at", F.lit(True).alias("goes_on"))
+    own = W.partitionBy("low", "stx").orderBy("at")
+    marked = graph.join(goes_on, ["low", "stx", "at"], "left")
+    return marked.select("low", "stx", "at", "a", "b", F.max(F.when(F.col("goes_on").isNull(), F.col("at"))).over(own).alias("path"))
+
+
+def range_digests(rows: DataFrame, spans: DataFrame, width: int) -> DataFrame:
+    """low, stx, at, n and the SHA-256 of the n words of the document from word `at` on, for the distinct ranges of spans."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for low, text, stx, ranges in zip(*(batch.column(k) for k in range(4))):
+                words = text.as_py().encode().split()
+                ranges = sorted((r["at"], r["n"]) for r in ranges.as_py())
+                digests = [hashlib.sha256(b" ".join(words[at : at + n])).digest() for at, n in ranges]
+                m = len(ranges)
+                yield pa.RecordBatch.from_arrays([pa.array([low.as_py()] * m, pa.int64()), pa.array([stx.as_py()] * m, pa.int64()), pa.array([r[0] for r in ranges], pa.int32()), pa.array([r[1] for r in ranges], pa.int32()), pa.array(digests, pa.binary())], names=["low", "stx", "at", "n", "digest"])
+
+    ranges = spans.groupBy("low", "stx").agg(F.collect_set(F.struct("at", "n")).alias("ranges"))
+    texts = _at_sources(rows, ranges).select("low", "text", "stx", "ranges")
+    # a repeated row gives its digests once
+    return texts.mapInArrow(run, "low long, stx long, at int, n int, digest binary").distinct()
 
 
 def _member(values: np.ndarray, owner: np.ndarray, known: np.ndarray, known_owner: np.ndarray) -> np.ndarray:
@@ -147,21 +239,29 @@ def _member(values: np.ndarray, owner: np.ndarray, known: np.ndarray, known_owne
 
 
 def repeated_spans(rows: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) -> DataFrame:
-    """key, tx (0: whichever text the key has) and spans (first, last, source): runs of windows that start, too, in the document `source`, the smallest that has them."""
+    """key, tx (0: whichever text the key has) and spans (first, last, source, at, digest).
+
+    A span is a run of windows that also starts, word by word, at place `at` of the document `source`, and the
+    digest of the words there; a copy of a whole text has none.
+    """
     keys = key_facts(rows)
     own = keys.where("texts > 1 or source = key").select("key", "texts")
     shared = corpus.stored(repeated_anchors(rows, width, anchor).join(own, "key"), "anchors")
     found = corpus.stored(edges(rows, shared, width, anchor), "edges")
-    least = found.groupBy("a", "b").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low < high").select("a", "b", "low")
-    least = corpus.stored(least, "sources")
-    later = found.join(least, ["a", "b"]).where("low < key").select("key", "tx", "first", "low")
-    # a path goes on while the next window starts one word later and has the same source
-    run = F.col("first") - F.dense_rank().over(W.partitionBy("key", "tx", "low").orderBy("first"))
-    paths = later.withColumn("run", run).groupBy("key", "tx", "low", "run").agg(F.min("first").alias("first"), F.max("first").alias("last"))
-    whole = keys.where("texts = 1 and source < key").select("key", F.lit(0).cast("long").alias("tx"), F.lit(0).alias("first"), F.lit(_ALL).alias("last"), F.col("source").alias("low"))
-    paths = paths.select("key", "tx", "first", "last", "low").unionByName(whole)
-    spans = corpus.stored(paths.groupBy("key", "tx").agg(F.array_sort(F.collect_list(F.struct("first", "last", F.col("low").alias("source")))).alias("spans")), "spans")
-    return spans
+    place = F.struct(F.col("key").alias("low"), F.col("tx").alias("stx"), F.col("first").alias("at"))
+    least = found.groupBy("a", "b").agg(F.min(place).alias("place"), F.max("key").alias("high")).where("place.low < high").select("place.*")
+    graph = corpus.stored(nodes(rows, corpus.stored(least, "sources"), width), "graph")
+    compacted = corpus.stored(paths(graph).dropDuplicates(["a", "b"]), "paths")
+    later = found.join(compacted, ["a", "b"]).where("low < key").select("key", "tx", "first", "low", "stx", "path", "at")
+    # a span goes on while the next window starts one word later, here and on the path
+    ahead = F.col("first") - F.col("at")
+    run = F.col("first") - F.dense_rank().over(W.partitionBy("key", "tx", "low", "stx", "path", "ahead").orderBy("first"))
+    runs = later.withColumn("ahead", ahead).withColumn("run", run).groupBy("key", "tx", "low", "stx", "path", "ahead", "run").agg(F.min("first").alias("first"), F.max("first").alias("last"), F.min("at").alias("at"))
+    spans = corpus.stored(runs.select("key", "tx", "first", "last", "low", "stx", "at", (F.col("last") - F.col("first") + width).alias("n")), "runs")
+    verified = spans.join(range_digests(rows, spans, width), ["low", "stx", "at", "n"]).select("key", "tx", "first", "last", "low", "at", "digest")
+    whole = keys.where("texts = 1 and source < key").select("key", F.lit(0).cast("long").alias("tx"), F.lit(0).alias("first"), F.lit(_ALL).alias("last"), F.col("source").alias("low"), F.lit(0).alias("at"), F.lit(None).cast("binary").alias("digest"))
+    every = verified.unionByName(whole)
+    return corpus.stored(every.groupBy("key", "tx").agg(F.array_sort(F.collect_list(F.struct("first", "last", F.col("low").alias("source"), "at", "digest"))).alias("spans")), "spans")
 
 
 def report(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) -> DataFrame:
@@ -177,8 +277,9 @@ def report(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) -> DataFra
                 gone = 0
                 if spans.is_valid and len(words) >= width:
                     hit = np.zeros(len(words), bool)
-                    for first, last in zip(*(spans.values.field(k).to_numpy(zero_copy_only=False).tolist() for k in (0, 1))):
-                        hit[first : last + width] = True
+                    for first, last, digest in zip(*(spans.values.field(k).to_pylist() for k in (0, 1, 4))):
+                        if digest is None or hashlib.sha256(b" ".join(words[first : last + width])).digest() == digest:
+                            hit[first : last + width] = True
                     gone = int(hit.sum())
                     words = [words[i] for i in np.flatnonzero(~hit).tolist()]
                 totals.append(len(words) + gone)
@@ -186,6 +287,6 @@ def report(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) -> DataFra
                 digests.append(hashlib.sha256(b" ".join(words)).hexdigest())
             yield pa.RecordBatch.from_arrays([ids, pa.array(totals, pa.int64()), pa.array(removed, pa.int64()), pa.array(digests, pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
-    spans = found.select("key", F.col("tx").alias("of"), "spans")
-    joined = rows.join(spans, (rows["key"] == spans["key"]) & ((F.col("of") == 0) | (F.col("of") == F.col("tx"))), "left").select("doc_id", "text", "spans")
+    spans = found.select("key", F.col("tx").alias("of"), _part("key", "tx").alias("part"), "spans")
+    joined = rows.join(spans, (rows["key"] == spans["key"]) & (rows["part"] == spans["part"]) & ((F.col("of") == 0) | (F.col("of") == F.col("tx"))), "left").select("doc_id", "text", "spans")
     return joined.mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
