@@ -128,7 +128,13 @@ def key_facts(rows: DataFrame) -> DataFrame:
     least = prints.groupBy("print").agg(F.min("key").alias("source"), F.count(F.lit(1)).alias("n")).where("n > 1")
     least = least.select("print", "source", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
     marked = prints.join(least, ["print", "salt"], "left").select("key", "tx", F.coalesce("source", "key").alias("source"))
-    return corpus.stored(marked.groupBy("key").agg(F.min("source").alias("source"), F.countDistinct("tx").alias("texts")), "keys")
+    per_text = marked.groupBy("key", "tx").agg(F.min("source").alias("source"), F.count(F.lit(1)).alias("rows"))
+    return corpus.stored(per_text.groupBy("key").agg(F.min("source").alias("source"), F.count(F.lit(1)).alias("texts"), F.sum("rows").alias("rows")), "keys")
+
+
+def _once(rows: DataFrame, repeated: bool, *key: str) -> DataFrame:
+    """One of the rows that are equal in id and text, where there are such; they are together already."""
+    return rows.dropDuplicates([*key, "tx"]) if repeated else rows
 
 
 def repeated_anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
@@ -139,7 +145,7 @@ def repeated_anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
     return found.join(shared, "anchor", "left_semi").groupBy("key", "part").agg(F.collect_set("anchor").alias("shared"))
 
 
-def edges(rows: DataFrame, shared: DataFrame, width: int, anchor: int) -> DataFrame:
+def edges(rows: DataFrame, shared: DataFrame, width: int, anchor: int, repeated: bool = True) -> DataFrame:
     """(key, tx, first, a, b): windows with a repeated anchor, by the word number of their start and two hashes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -158,20 +164,21 @@ def edges(rows: DataFrame, shared: DataFrame, width: int, anchor: int) -> DataFr
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(tx, pa.int64()), pa.array((w.at[hit] - first_word[o]).astype(np.int32)), pa.array(w.edge[hit]), pa.array(w.check[hit])], names=["key", "tx", "first", "a", "b"])
 
     tx = F.when((F.col("texts") > 1) | (F.col("key") == int(_LAST)), F.col("tx")).otherwise(F.lit(0)).alias("tx")
-    texts = rows.select("key", "tx", "part", "text").join(shared, ["key", "part"]).select("key", tx, "text", "shared")
+    texts = _once(rows.select("key", "tx", "part", "text").join(shared, ["key", "part"]), repeated, "key", "part").select("key", tx, "text", "shared")
     return texts.mapInArrow(run, "key long, tx long, first int, a long, b int")
 
 
-def _at_sources(rows: DataFrame, places: DataFrame) -> DataFrame:
+def _at_sources(rows: DataFrame, places: DataFrame, repeated: bool) -> DataFrame:
     """The texts of the places' documents (low, stx; 0: whichever text the id has) beside `places`' other columns.
 
     A source is never without an id, as those come last.
     """
     texts = rows.where(F.col("key") < int(_LAST)).select(F.col("key").alias("low"), "tx", "text")
-    return texts.join(places, "low").where((F.col("stx") == 0) | (F.col("stx") == F.col("tx"))).drop("tx")
+    at = texts.join(places, "low").where((F.col("stx") == 0) | (F.col("stx") == F.col("tx")))
+    return _once(at, repeated, "low").drop("tx")
 
 
-def nodes(rows: DataFrame, least: DataFrame, width: int) -> DataFrame:
+def nodes(rows: DataFrame, least: DataFrame, width: int, repeated: bool = True) -> DataFrame:
     """(low, stx, at, a, b, x, y): each repeated edge at its first place, with the hashes of its first and last width - 1 words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -194,27 +201,27 @@ def nodes(rows: DataFrame, least: DataFrame, width: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(low), pa.array(stx), pa.array(at), pa.array(a[i]), pa.array(b[i]), pa.array(x[i]), pa.array(x[i + 1])], names=["low", "stx", "at", "a", "b", "x", "y"])
 
     places = least.groupBy("low", "stx").agg(F.collect_list("at").alias("places"))
-    texts = _at_sources(rows, places).select("low", "text", "stx", "places")
+    texts = _at_sources(rows, places, repeated).select("low", "text", "stx", "places")
     return texts.mapInArrow(run, "low long, stx long, at int, a long, b int, x long, y long")
 
 
 def paths(graph: DataFrame) -> DataFrame:
     """low, stx, at, a, b and path: the first place of the edge's nonbranching path.
 
-    A node doesn't branch if all edges out of it end in one node and all edges into it begin in one; rows that
-    repeat an edge therefore count once.
+    A node doesn't branch if all edges out of it end in one node and all edges into it begin in one. Then it has one
+    edge each way, whose place is the least of its parts.
     """
-    place = F.struct("low", "stx", "at")
-    out = graph.groupBy(F.col("x").alias("node")).agg(F.min("y").alias("y"), F.max("y").alias("z"), F.min(place).alias("after")).where("y = z")
-    into = graph.groupBy(F.col("y").alias("node")).agg(F.min("x").alias("x"), F.max("x").alias("z"), F.min(place).alias("before")).where("x = z")
-    joined = out.join(into, "node").where("after.low = before.low and after.stx = before.stx and after.at = before.at + 1")
-    goes_on = joined.select("after.low", "after.stx", "after.at", F.lit(True).alias("goes_on"))
+    place = lambda name: [F.min(c).alias(f"{name}_{c}") for c in ("low", "stx", "at")]
+    out = graph.groupBy(F.col("x").alias("node")).agg(F.min("y").alias("y"), F.max("y").alias("z"), *place("after")).where("y = z").drop("y", "z")
+    into = graph.groupBy(F.col("y").alias("node")).agg(F.min("x").alias("x"), F.max("x").alias("z"), *place("before")).where("x = z").drop("x", "z")
+    joined = out.join(into, "node").where("after_low = before_low and after_stx = before_stx and after_at = before_at + 1")
+    goes_on = joined.select(F.col("after_low").alias("low"), F.col("after_stx").alias("stx"), F.col("after_at").alias("at"), F.lit(True).alias("goes_on"))
     own = W.partitionBy("low", "stx").orderBy("at")
     marked = graph.join(goes_on, ["low", "stx", "at"], "left")
     return marked.select("low", "stx", "at", "a", "b", F.max(F.when(F.col("goes_on").isNull(), F.col("at"))).over(own).alias("path"))
 
 
-def range_digests(rows: DataFrame, spans: DataFrame, width: int) -> DataFrame:
+def range_digests(rows: DataFrame, spans: DataFrame, repeated: bool = True) -> DataFrame:
     """low, stx, at, n and the SHA-256 of the n words of the document from word `at` on, for the distinct ranges of spans."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -227,9 +234,8 @@ def range_digests(rows: DataFrame, spans: DataFrame, width: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array([low.as_py()] * m, pa.int64()), pa.array([stx.as_py()] * m, pa.int64()), pa.array([r[0] for r in ranges], pa.int32()), pa.array([r[1] for r in ranges], pa.int32()), pa.array(digests, pa.binary())], names=["low", "stx", "at", "n", "digest"])
 
     ranges = spans.groupBy("low", "stx").agg(F.collect_set(F.struct("at", "n")).alias("ranges"))
-    texts = _at_sources(rows, ranges).select("low", "text", "stx", "ranges")
-    # a repeated row gives its digests once
-    return texts.mapInArrow(run, "low long, stx long, at int, n int, digest binary").distinct()
+    texts = _at_sources(rows, ranges, repeated).select("low", "text", "stx", "ranges")
+    return texts.mapInArrow(run, "low long, stx long, at int, n int, digest binary")
 
 
 def _member(values: np.ndarray, owner: np.ndarray, known: np.ndarray, known_owner: np.ndarray) -> np.ndarray:
@@ -245,20 +251,21 @@ def repeated_spans(rows: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) ->
     digest of the words there; a copy of a whole text has none.
     """
     keys = key_facts(rows)
+    repeated = keys.where("rows > texts").limit(1).count() > 0
     own = keys.where("texts > 1 or source = key").select("key", "texts")
     shared = corpus.stored(repeated_anchors(rows, width, anchor).join(own, "key"), "anchors")
-    found = corpus.stored(edges(rows, shared, width, anchor), "edges")
-    place = F.struct(F.col("key").alias("low"), F.col("tx").alias("stx"), F.col("first").alias("at"))
-    least = found.groupBy("a", "b").agg(F.min(place).alias("place"), F.max("key").alias("high")).where("place.low < high").select("place.*")
-    graph = corpus.stored(nodes(rows, corpus.stored(least, "sources"), width), "graph")
-    compacted = corpus.stored(paths(graph).dropDuplicates(["a", "b"]), "paths")
+    found = corpus.stored(edges(rows, shared, width, anchor, repeated), "edges")
+    # the two by the least key are of one row; equal windows of that document keep the first that comes
+    least = found.groupBy("a", "b").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.min_by("tx", "key").alias("stx"), F.min_by("first", "key").alias("at")).where("low < high")
+    graph = corpus.stored(nodes(rows, least.select("low", "stx", "at"), width, repeated), "graph")
+    compacted = corpus.stored(paths(graph), "paths")
     later = found.join(compacted, ["a", "b"]).where("low < key").select("key", "tx", "first", "low", "stx", "path", "at")
     # a span goes on while the next window starts one word later, here and on the path
     ahead = F.col("first") - F.col("at")
     run = F.col("first") - F.dense_rank().over(W.partitionBy("key", "tx", "low", "stx", "path", "ahead").orderBy("first"))
     runs = later.withColumn("ahead", ahead).withColumn("run", run).groupBy("key", "tx", "low", "stx", "path", "ahead", "run").agg(F.min("first").alias("first"), F.max("first").alias("last"), F.min("at").alias("at"))
     spans = corpus.stored(runs.select("key", "tx", "first", "last", "low", "stx", "at", (F.col("last") - F.col("first") + width).alias("n")), "runs")
-    verified = spans.join(range_digests(rows, spans, width), ["low", "stx", "at", "n"]).select("key", "tx", "first", "last", "low", "at", "digest")
+    verified = spans.join(range_digests(rows, spans, repeated), ["low", "stx", "at", "n"]).select("key", "tx", "first", "last", "low", "at", "digest")
     whole = keys.where("texts = 1 and source < key").select("key", F.lit(0).cast("long").alias("tx"), F.lit(0).alias("first"), F.lit(_ALL).alias("last"), F.col("source").alias("low"), F.lit(0).alias("at"), F.lit(None).cast("binary").alias("digest"))
     every = verified.unionByName(whole)
     return corpus.stored(every.groupBy("key", "tx").agg(F.array_sort(F.collect_list(F.struct("first", "last", F.col("low").alias("source"), "at", "digest"))).alias("spans")), "spans")
