@@ -51,7 +51,27 @@ def stored(df: DataFrame, name: str) -> DataFrame:
         df.write.parquet(path)
     finally:
         spark.conf.set(_CLEANUP, before)
-    return spark.read.schema(df.schema).parquet(path)
+    back = spark.read.schema(df.schema).parquet(path)
+    back._stored_at = path
+    return back
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete tables that `stored` returned, once all that was made from them is stored itself."""
+    for table in tables:
+        spark = table.sparkSession
+        path = spark._jvm.org.apache.hadoop.fs.Path(table._stored_at)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+#: Bytes of a partition's table that a shuffled hash join may hold.
+HASHED_BYTES = 64 << 20
+
+
+def hashed(table: DataFrame, row_bytes: int) -> DataFrame:
+    """A stored table of distinct keys, to be hashed by a join if a shuffle partition's share of it is small; else the join sorts."""
+    parts = int(table.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return table.hint("shuffle_hash") if table.count() * row_bytes <= HASHED_BYTES * parts else table
 
 
 def held_out(doc_id: str, modulus: int):

@@ -101,20 +101,20 @@ def _part(key: str, tx: str):
 
 
 def anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
-    """(key, part, anchor), distinct within a document."""
+    """(key, anchor), distinct within a document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in corpus.slices(batches):
-            w = Windows(part.column(2), width, anchor, edges=False)
+            w = Windows(part.column(1), width, anchor, edges=False)
             owner = w.owner[w.at] if len(w.at) else w.at
             order = np.lexsort((w.anchor, owner))
             o, a = owner[order], w.anchor[order]
             new = np.ones(len(o), bool)
             new[1:] = (o[1:] != o[:-1]) | (a[1:] != a[:-1])
-            keys, parts = (part.column(k).to_numpy(zero_copy_only=False)[o[new]] for k in (0, 1))
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(parts, pa.int64()), pa.array(a[new])], names=["key", "part", "anchor"])
+            keys = part.column(0).to_numpy(zero_copy_only=False)[o[new]]
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(a[new])], names=["key", "anchor"])
 
-    return rows.select("key", "part", "text").mapInArrow(run, "key long, part long, anchor long")
+    return rows.select("key", "text").mapInArrow(run, "key long, anchor long")
 
 
 def key_facts(rows: DataFrame) -> DataFrame:
@@ -137,16 +137,20 @@ def _once(rows: DataFrame, repeated: bool, *key: str) -> DataFrame:
     return rows.dropDuplicates([*key, "tx"]) if repeated else rows
 
 
-def repeated_anchors(rows: DataFrame, width: int, anchor: int) -> DataFrame:
-    """key, part and the list of the document's anchors that occur in other documents too."""
+def repeated_anchors(rows: DataFrame, width: int, anchor: int) -> tuple[DataFrame, DataFrame]:
+    """key and the list of the document's anchors that occur in other documents too (none for rows without an id), and the table of such anchors."""
     found = anchors(rows, width, anchor)
     shared = found.groupBy("anchor").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low < high").select("anchor")
     shared = corpus.stored(shared, "shared")  # so that the join below has plain exchanges on both sides, whose hot keys Spark can split
-    return found.join(shared, "anchor", "left_semi").groupBy("key", "part").agg(F.collect_set("anchor").alias("shared"))
+    lists = found.where(F.col("key") < int(_LAST)).join(corpus.hashed(shared, 32), "anchor", "left_semi").groupBy("key").agg(F.collect_set("anchor").alias("shared"))
+    return lists, shared
 
 
 def edges(rows: DataFrame, shared: DataFrame, width: int, anchor: int, repeated: bool = True) -> DataFrame:
-    """(key, tx, first, a, b): windows with a repeated anchor, by the word number of their start and two hashes."""
+    """(key, tx, first, a, b): windows with a repeated anchor, by the word number of their start and two hashes.
+
+    Rows without an id share a key that no list is kept for: they give all their windows.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in corpus.slices(batches):
@@ -157,14 +161,16 @@ def edges(rows: DataFrame, shared: DataFrame, width: int, anchor: int, repeated:
             known = lists.flatten().to_numpy(zero_copy_only=False)
             known_owner = np.repeat(np.arange(part.num_rows), lists.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))
             owner = w.owner[w.at]
-            hit = _member(w.anchor, owner, known, known_owner)
+            hit = _member(w.anchor, owner, known, known_owner) | ~lists.is_valid().to_numpy(zero_copy_only=False)[owner]
             first_word = np.searchsorted(w.owner, np.arange(part.num_rows))
             o = owner[hit]
             keys, tx = (part.column(k).to_numpy(zero_copy_only=False)[o] for k in (0, 1))  # tx is 0 where an id has one text
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(tx, pa.int64()), pa.array((w.at[hit] - first_word[o]).astype(np.int32)), pa.array(w.edge[hit]), pa.array(w.check[hit])], names=["key", "tx", "first", "a", "b"])
 
-    tx = F.when((F.col("texts") > 1) | (F.col("key") == int(_LAST)), F.col("tx")).otherwise(F.lit(0)).alias("tx")
-    texts = _once(rows.select("key", "tx", "part", "text").join(shared, ["key", "part"]), repeated, "key", "part").select("key", tx, "text", "shared")
+    tx = F.when(F.col("texts") > 1, F.col("tx")).otherwise(F.lit(0)).alias("tx")
+    named = _once(rows.select("key", "tx", "text").join(shared, "key"), repeated, "key").select("key", tx, "text", "shared")
+    nameless = rows.where(F.col("key") == int(_LAST)).select("key", "tx", "text", F.lit(None).cast("array<long>").alias("shared"))
+    texts = named.unionByName(nameless)
     return texts.mapInArrow(run, "key long, tx long, first int, a long, b int")
 
 
@@ -208,17 +214,17 @@ def nodes(rows: DataFrame, least: DataFrame, width: int, repeated: bool = True)
 def paths(graph: DataFrame) -> DataFrame:
     """low, stx, at, a, b and path: the first place of the edge's nonbranching path.
 
-    A node doesn't branch if all edges out of it end in one node and all edges into it begin in one. Then it has one
-    edge each way, whose place is the least of its parts.
+    A node branches if the edges out of it end in two nodes or the edges into it begin in two. An edge goes on with
+    a path if it starts at a node that doesn't branch and the word before is the place of an edge, too.
     """
-    place = lambda name: [F.min(c).alias(f"{name}_{c}") for c in ("low", "stx", "at")]
-    out = graph.groupBy(F.col("x").alias("node")).agg(F.min("y").alias("y"), F.max("y").alias("z"), *place("after")).where("y = z").drop("y", "z")
-    into = graph.groupBy(F.col("y").alias("node")).agg(F.min("x").alias("x"), F.max("x").alias("z"), *place("before")).where("x = z").drop("x", "z")
-    joined = out.join(into, "node").where("after_low = before_low and after_stx = before_stx and after_at = before_at + 1")
-    goes_on = joined.select(F.col("after_low").alias("low"), F.col("after_stx").alias("stx"), F.col("after_at").alias("at"), F.lit(True).alias("goes_on"))
+    out = graph.groupBy(F.col("x").alias("node")).agg(F.min("y").alias("low"), F.max("y").alias("high"))
+    into = graph.groupBy(F.col("y").alias("node")).agg(F.min("x").alias("low"), F.max("x").alias("high"))
+    branching = out.unionByName(into).where("low < high").select("node").distinct().withColumn("branches", F.lit(True))
     own = W.partitionBy("low", "stx").orderBy("at")
-    marked = graph.join(goes_on, ["low", "stx", "at"], "left")
-    return marked.select("low", "stx", "at", "a", "b", F.max(F.when(F.col("goes_on").isNull(), F.col("at"))).over(own).alias("path"))
+    marked = graph.select("low", "stx", "at", "a", "b", "x").join(branching, F.col("x") == F.col("node"), "left")
+    begins = F.col("branches").isNotNull() | ~F.lag("at").over(own).eqNullSafe(F.col("at") - 1)
+    marked = marked.withColumn("begins", F.when(begins, F.col("at")))
+    return marked.select("low", "stx", "at", "a", "b", F.max("begins").over(own).alias("path"))
 
 
 def range_digests(rows: DataFrame, spans: DataFrame, repeated: bool = True) -> DataFrame:
@@ -253,18 +259,22 @@ def repeated_spans(rows: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) ->
     keys = key_facts(rows)
     repeated = keys.where("rows > texts").limit(1).count() > 0
     own = keys.where("texts > 1 or source = key").select("key", "texts")
-    shared = corpus.stored(repeated_anchors(rows, width, anchor).join(own, "key"), "anchors")
-    found = corpus.stored(edges(rows, shared, width, anchor, repeated), "edges")
+    lists, shared = repeated_anchors(rows, width, anchor)
+    lists = corpus.stored(lists.join(own, "key"), "anchors")
+    found = corpus.stored(edges(rows, lists, width, anchor, repeated), "edges")
+    corpus.discard(shared, lists)
     # the two by the least key are of one row; equal windows of that document keep the first that comes
     least = found.groupBy("a", "b").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.min_by("tx", "key").alias("stx"), F.min_by("first", "key").alias("at")).where("low < high")
     graph = corpus.stored(nodes(rows, least.select("low", "stx", "at"), width, repeated), "graph")
     compacted = corpus.stored(paths(graph), "paths")
-    later = found.join(compacted, ["a", "b"]).where("low < key").select("key", "tx", "first", "low", "stx", "path", "at")
+    corpus.discard(graph)
+    later = found.join(corpus.hashed(compacted, 96), ["a", "b"]).where("low < key").select("key", "tx", "first", "low", "stx", "path", "at")
     # a span goes on while the next window starts one word later, here and on the path
     ahead = F.col("first") - F.col("at")
     run = F.col("first") - F.dense_rank().over(W.partitionBy("key", "tx", "low", "stx", "path", "ahead").orderBy("first"))
     runs = later.withColumn("ahead", ahead).withColumn("run", run).groupBy("key", "tx", "low", "stx", "path", "ahead", "run").agg(F.min("first").alias("first"), F.max("first").alias("last"), F.min("at").alias("at"))
     spans = corpus.stored(runs.select("key", "tx", "first", "last", "low", "stx", "at", (F.col("last") - F.col("first") + width).alias("n")), "runs")
+    corpus.discard(found, compacted)
     verified = spans.join(range_digests(rows, spans, repeated), ["low", "stx", "at", "n"]).select("key", "tx", "first", "last", "low", "at", "digest")
     whole = keys.where("texts = 1 and source < key").select("key", F.lit(0).cast("long").alias("tx"), F.lit(0).alias("first"), F.lit(_ALL).alias("last"), F.col("source").alias("low"), F.lit(0).alias("at"), F.lit(None).cast("binary").alias("digest"))
     every = verified.unionByName(whole)
