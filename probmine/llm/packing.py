@@ -118,30 +118,37 @@ class Levels:
 
     def __init__(self, window: int, most_open: int = MOST_OPEN):
         self.window, self.most_open, self.n = window, most_open, 0
-        self.counts = np.zeros(window + 1, np.int64)
-        self.open: list[list[int]] = [[] for _ in range(window)]
+        self.counts = [0] * (window + 1)
+        self.open: dict[int, list[int]] = {}
 
     def place(self, size: int) -> tuple[int | None, int]:
         """The window (None: a new one) and the level that a rest of `size` goes to; level + size may pass the window."""
-        levels = np.flatnonzero(self.counts)
-        after = (levels + size) % self.window
-        # how the sum of squares changes: one window leaves its level, and comes to another unless it is full
-        change = 1 - 2 * self.counts[levels] + np.where(after > 0, 2 * self.counts[after] + 1, 0)
-        if self.n < self.most_open:
-            fits = levels + size <= self.window
-            levels, change = np.append(levels[fits], 0), np.append(change[fits], 2 * self.counts[size] + 1)
-        best = np.flatnonzero(change == change.min())
-        level = int(levels[best].max())
+        counts, window, full = self.counts, self.window, self.n >= self.most_open
+        best = None if full else (2 * counts[size] + 1, 0)
+        for level in self.open:
+            upto = level + size
+            if upto > window:
+                if not full:
+                    continue
+                upto -= window
+            # how the sum of squares changes: one window leaves its level, and comes to another unless it is full
+            change = (1 - 2 * counts[level] + (2 * counts[upto] + 1 if upto < window else 0), -level)
+            if best is None or change < best:
+                best = change
+        level = -best[1]
         return (self.open[level].pop() if level else None), level
 
     def moved(self, window: int, level: int, upto: int) -> None:
         """A window's fill goes from level to upto; 0 and the whole window aren't open."""
-        for at, step in ((level, -1), (upto, 1)):
-            if 0 < at < self.window:
-                self.counts[at] += step
-                self.n += step
+        if 0 < level < self.window:
+            self.counts[level] -= 1
+            self.n -= 1
+            if not self.open[level]:
+                del self.open[level]
         if 0 < upto < self.window:
-            self.open[upto].append(window)
+            self.counts[upto] += 1
+            self.n += 1
+            self.open.setdefault(upto, []).append(window)
 
 
 class Packer:

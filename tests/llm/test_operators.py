@@ -178,7 +178,7 @@ def test_each_placement_has_the_least_sum_of_squares(most_open):
     out = []
     for doc in range(400):
         n = int(rng.integers(1, 40))
-        rest, counts = n % window, packer.levels.counts.copy()
+        rest, counts = n % window, np.array(packer.levels.counts)
         out += packer.add(doc, np.arange(n, dtype="<u4").tobytes())
         if not rest:
             continue
@@ -193,7 +193,7 @@ def test_each_placement_has_the_least_sum_of_squares(most_open):
             upto = (level + rest) % window
             after[upto] += upto > 0
             best.append(int((after**2).sum()))
-        now = packer.levels.counts
+        now = np.array(packer.levels.counts)
         assert int((now**2).sum()) == min(best) and now.sum() == len(packer.held) <= most_open
     inside = sum(len(p[2]) // 4 for p in out)
     tail = list(packer.finish())
