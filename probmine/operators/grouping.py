@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 
 #: Frequent items up to which their list is broadcast; beyond it the joins shuffle.
 BROADCAST_ITEMS = 1_000_000
+#: Prefix cells that one mining task should hold.
+GROUP_CELLS = 2_000_000
 
 
 def rank_items(frequent: DataFrame, order: list[str] | None = None) -> DataFrame:
@@ -21,7 +23,7 @@ def rank_items(frequent: DataFrame, order: list[str] | None = None) -> DataFrame
     return frequent.withColumn("rank", (F.row_number().over(W.orderBy(F.desc("expsup"), "item")) - 1).cast("int"))
 
 
-def auto_groups(spark: SparkSession, n_items: int, cells: int = 0, group_budget_cells: int = 2_000_000) -> int:
+def auto_groups(spark: SparkSession, n_items: int, cells: int = 0, group_budget_cells: int = GROUP_CELLS) -> int:
     """Groups for a cluster: one per core, more if a group's cells would pass the budget, never more than items."""
     need = -(-cells // group_budget_cells) if cells else 1
     return max(1, min(n_items, max(spark.sparkContext.defaultParallelism, need)))

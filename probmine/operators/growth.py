@@ -6,9 +6,6 @@ from collections.abc import Iterable, Iterator
 
 from .tree import NodeCounters, PrefixTree, conditional
 
-#: Patterns that one call may give.
-MOST_PATTERNS = 50_000_000
-
 
 def grow(tree: PrefixTree, own: Iterable[int], floor: float, how: str = "direct", max_len: int = 0, count: NodeCounters | None = None) -> Iterator[tuple[tuple[int, ...], float]]:
     """(ranks, expected support) of all patterns of two or more items whose last item is one of `own`."""

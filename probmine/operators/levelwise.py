@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..plans.shared import stored
 from ..sources import model
-from . import support
+from . import support, verify
 
 
 def candidates(frequent: DataFrame) -> DataFrame:
@@ -35,7 +35,7 @@ def mine(cells: DataFrame, minsup: model.MinSup, max_len: int = 0) -> DataFrame:
         wanted = stored(candidates(level), "wanted")
         if wanted.isEmpty():
             break
-        exact = support.itemset_expsup(kept, wanted).where(F.col("expsup") >= floor)
+        exact = verify.expsup(kept, wanted).where(F.col("expsup") >= floor)
         level = stored(exact.join(wanted, "items_key").select("items_key", "k", "expsup", "items"), "level")
         if level.isEmpty():
             break

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.probability import portable_draw, uniform_hash
 from ..plans.shared import stored
 from ..sources import model
-from . import miner, support
+from . import miner, verify
 
 
 def draw_worlds(cells: DataFrame, k: int = 2, seed: int = 1, rule: str = "keep_if_r_le_p", rng: str = "md5") -> DataFrame:
@@ -52,7 +52,7 @@ def mine_world_builtin(world: DataFrame, minsup: float, n_transactions: int) ->
 def exact_filter(candidates: DataFrame, cells: DataFrame, minsup: float) -> DataFrame:
     """The third scan: exact expected support of every candidate, those below the threshold dropped."""
     wanted = candidates.select("items_key", F.split("items_key", r"\|").alias("items")).distinct()
-    exact = support.itemset_expsup(cells, wanted)
+    exact = verify.expsup(cells, wanted)
     return exact.where(F.col("expsup") >= F.lit(model.floor_of(minsup))).select("items_key", "k", "expsup")
 
 
@@ -81,7 +81,8 @@ class SampledMiner:
         worlds = draw_worlds(cells, self.k, self.seed)
         options = {"n_groups": self.n_groups, "workers": self.workers, "conditional": self.conditional}
         if self.combine == "concat":
-            found = miner.GroupTreeMiner(model.MinSup(absolute=low * self.k), **options).mine(pooled(worlds))
+            # drawn once, read by each step of the miner
+            found = miner.GroupTreeMiner(model.MinSup(absolute=low * self.k), **options).mine(stored(pooled(worlds), "worlds"))
             return found.select("items_key", "k", (F.col("expsup") / self.k).alias("expsup")), least
         if self.combine != "per_world":
             raise ValueError(f"unknown combination {self.combine}")

@@ -53,9 +53,12 @@ def least(view: str, relative: float | None = None) -> str:
     return f"({m} - {EPS!r}::DOUBLE * greatest(1, {m}))"
 
 
-def pattern_ctes(view: str, max_len: int | None = None, relative: float | None = None, source: str = "") -> tuple[str, str]:
-    """WITH clause and body for all frequent patterns: each length extends the transactions' frequent patterns by a later item."""
-    n = max_len or LENGTHS[view]
+def pattern_ctes(view: str, max_len: int | None = None, relative: float | None = None, source: str = "", upto: int | None = None) -> tuple[str, str]:
+    """WITH clause and body for all frequent patterns: each length extends the transactions' frequent patterns by a later item.
+
+    Without max_len the result is complete: lengths below `upto` (or the view's), and an error if that one has any.
+    """
+    n = max_len or upto or LENGTHS[view]
     m = least(view, relative)
     parts = [source or with_cells(view), f"lim AS MATERIALIZED (SELECT {m} AS m)", "s1 AS MATERIALIZED (SELECT item AS i1, sum(p) AS e FROM cells GROUP BY 1 HAVING sum(p) >= (SELECT m FROM lim))", "t1 AS MATERIALIZED (SELECT tid, item AS i1, p AS q FROM cells WHERE item IN (SELECT i1 FROM s1))"]
     body = ["SELECT i1 AS items_key, CAST(1 AS INTEGER) AS k, e AS expsup FROM s1"]
@@ -64,6 +67,8 @@ def pattern_ctes(view: str, max_len: int | None = None, relative: float | None =
         parts.append(f"t{k} AS MATERIALIZED (SELECT t.tid, {', '.join(f't.i{j}' for j in range(1, k))}, c.i1 AS i{k}, t.q * c.q AS q FROM t{k - 1} t JOIN s{k - 1} s USING ({old}) JOIN t1 c ON c.tid = t.tid AND c.i1 > t.i{k - 1})")
         parts.append(f"s{k} AS MATERIALIZED (SELECT {old}, i{k}, sum(q) AS e FROM t{k} GROUP BY ALL HAVING sum(q) >= (SELECT m FROM lim))")
         body.append(f"SELECT concat_ws('|', {old}, i{k}), {k}, e FROM s{k}")
+    if not max_len:  # complete results: the longest length must be empty
+        body[-1] = f"SELECT CAST(error('patterns are longer than this SQL looks') AS VARCHAR), {n}, e FROM s{n}"
     return ",\n".join(parts), "\nUNION ALL ".join(body)
 
 

@@ -7,8 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Prefix cells that one mining task may hold.
-GROUP_BUDGET_CELLS = 2_000_000
+from ..operators.grouping import GROUP_CELLS
 
 
 @dataclass(frozen=True)
@@ -27,7 +26,7 @@ def group_sizes(paths: DataFrame) -> DataFrame:
     return spread.groupBy("group_id").agg(F.count(F.lit(1)).alias("prefixes"), F.sum(length).cast("bigint").alias("cells"))
 
 
-def choose(e, budget: int = GROUP_BUDGET_CELLS) -> Choice:
+def choose(e, budget: int = GROUP_CELLS) -> Choice:
     """Trees while the largest group fits a task, one task per item while the largest item does, else relational."""
     largest = group_sizes(e.paths).agg(F.max("cells")).first()[0] or 0
     if largest <= budget:

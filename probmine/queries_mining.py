@@ -6,8 +6,9 @@ from pyspark.sql import functions as F
 
 from . import oracle_sql as sql
 from .functions.probability import portable_draw
-from .operators import baselines, emission, grouping, levelwise, measures, miner, patterns, relational, sampling, scheduling, support
+from .operators import baselines, emission, grouping, growth, levelwise, measures, miner, patterns, relational, sampling, scheduling, support
 from .operators.miner import GroupTreeMiner
+from .operators.tree import NodeCounters, conditional
 from .plans import planner
 from .plans.shared import stored
 from .registry import query
@@ -61,7 +62,7 @@ def mine_relational_waves(spark, d):
     return miner.singletons(e.items).unionByName(miner.decode(relational.grow(e.paths, e.minsup, wave_items=10), e.items, e.n_items))
 
 
-_PRECISE = sql.pattern_ctes("user_evt", 3, 0.9, f"WITH cells AS (SELECT tid, item, 1.0::DOUBLE AS p FROM ({sql.VIEWS['user_evt']}))")
+_PRECISE = sql.pattern_ctes("user_evt", None, 0.9, upto=9, source=f"WITH cells AS (SELECT tid, item, 1.0::DOUBLE AS p FROM ({sql.VIEWS['user_evt']}))")
 _PRECISE_SQL = "\n".join(_PRECISE)
 
 
@@ -69,9 +70,9 @@ def _precise(spark, d):
     return workloads.precise(view(spark, d, "user_evt"))
 
 
-query("mine_precise", _PRECISE_SQL)(lambda s, d: GroupTreeMiner(model.MinSup(relative=0.9), max_len=3).mine(_precise(s, d)))
-query("precise_growth_library", _PRECISE_SQL)(lambda s, d: baselines.precise_growth(_precise(s, d), model.MinSup(relative=0.9)).where("k <= 3"))
-query("precise_levelwise", _PRECISE_SQL)(lambda s, d: baselines.precise_levelwise(_precise(s, d), model.MinSup(relative=0.9), 3))
+query("mine_precise", _PRECISE_SQL)(lambda s, d: GroupTreeMiner(model.MinSup(relative=0.9)).mine(_precise(s, d)))
+query("precise_growth_library", _PRECISE_SQL)(lambda s, d: baselines.precise_growth(_precise(s, d), model.MinSup(relative=0.9)))
+query("precise_levelwise", _PRECISE_SQL)(lambda s, d: baselines.precise_levelwise(_precise(s, d), model.MinSup(relative=0.9)))
 query("naive_singletons", f"{sql.with_cells(MAIN)} SELECT item, count(*) AS n FROM cells GROUP BY item HAVING count(*) >= 400")(lambda s, d: baselines.naive_singletons(_main(s, d), 400))
 
 _RANKED = f"""{sql.with_cells(MAIN)}, f AS (SELECT item, sum(p) AS expsup FROM cells GROUP BY item HAVING sum(p) >= {sql.least(MAIN)}),
@@ -119,17 +120,24 @@ query("tab3_patterns", "\n".join(_T3))(lambda s, d: GroupTreeMiner(model.MinSup(
 
 # sampled worlds
 _DRAW = "CAST(CAST('0x' || substr(md5(concat_ws('|', 1, w, tid, item)), 1, 8) AS BIGINT) + 1 AS DOUBLE) / 4294967296"
-_WORLDS = f"{sql.with_cells(MAIN)}, worlds AS (SELECT w AS world, tid, item FROM cells, (VALUES (0), (1)) v(w) WHERE {_DRAW} <= p)"
-_WORLDS_INVERTED = f"{sql.with_cells(MAIN)}, worlds AS (SELECT w AS world, tid, item FROM cells, (VALUES (0), (1)) v(w) WHERE {_DRAW} >= p)"
+
+
+def _worlds_sql(k: int = 2, keep: str = "<=") -> str:
+    return f"{sql.with_cells(MAIN)}, worlds AS (SELECT w AS world, tid, item FROM cells, (VALUES {', '.join(f'({w})' for w in range(k))}) v(w) WHERE {_DRAW} {keep} p)"
+
+
+_WORLDS, _WORLDS_INVERTED = _worlds_sql(), _worlds_sql(keep=">=")
 query("world_sample", f"{_WORLDS} SELECT world, tid, item FROM worlds")(lambda s, d: sampling.draw_worlds(_main(s, d)))
 query("world_sample_as_printed", f"{_WORLDS_INVERTED} SELECT world, tid, item FROM worlds")(lambda s, d: sampling.draw_worlds(_main(s, d), rule="as_printed"))
 query("world_support", f"{_WORLDS} SELECT world, item, count(*) AS n FROM worlds GROUP BY ALL")(lambda s, d: sampling.draw_worlds(_main(s, d)).groupBy("world", "item").agg(F.count(F.lit(1)).alias("n")))
-_POOL = f"{_WORLDS}, original AS (SELECT * FROM cells), pooled AS (SELECT world * 1000000000 + tid AS tid, item, 1.0::DOUBLE AS p FROM worlds)"
 
 
-def _sample_ctes(max_len=4):
-    ctes, body = sql.pattern_ctes(MAIN, max_len, 2 * THRESHOLDS[MAIN], _POOL)
-    # the pooled worlds take the cells' place; the threshold counts original transactions
+def _sample_ctes(k: int = 2, world: int | None = None, slack: float = 0.0):
+    """Patterns of k pooled worlds, or of one of them; supports are counts in the sample."""
+    which = f"SELECT tid, item, 1.0::DOUBLE AS p FROM worlds WHERE world = {world}" if world is not None else "SELECT world::BIGINT * 1000000000 + tid AS tid, item, 1.0::DOUBLE AS p FROM worlds"
+    share = THRESHOLDS[MAIN] * (1 - slack)
+    ctes, body = sql.pattern_ctes(MAIN, relative=share if world is not None else share * k, upto=5, source=f"{_worlds_sql(k)}, original AS (SELECT * FROM cells), pooled AS ({which})")
+    # the sample takes the cells' place; the threshold counts original transactions
     ctes = ctes.replace("FROM cells GROUP BY 1 HAVING", "FROM pooled GROUP BY 1 HAVING").replace("FROM cells WHERE item IN (SELECT i1 FROM s1)", "FROM pooled WHERE item IN (SELECT i1 FROM s1)")
     return ctes, body
 
@@ -138,13 +146,26 @@ _SC, _SB = _sample_ctes()
 query("concat_estimate", f"{_SC}, pat AS ({_SB}) SELECT items_key, k, expsup / 2 AS expsup FROM pat")(lambda s, d: sampling.SampledMiner(_minsup(MAIN), verify=False).mine(_main(s, d)))
 _EC, _EB = sql.pattern_ctes(MAIN)
 query("verified_sample", f"{_SC}, est AS ({_SB}), exact AS ({_EC}\n{_EB}) SELECT exact.* FROM exact SEMI JOIN est USING (items_key)")(lambda s, d: sampling.SampledMiner(_minsup(MAIN)).mine(_main(s, d)))
+_EACH = ", ".join(f"w{w} AS ({chr(10).join(_sample_ctes(world=w))})" for w in (0, 1))
 for _keep, _votes in (("union", 1), ("intersect", 2)):
-    query(f"per_world_{_keep}")(lambda s, d, v=_votes: sampling.SampledMiner(_minsup(MAIN), combine="per_world", votes=v, verify=False).mine(_main(s, d)))
-query("sampled_slack")(lambda s, d: sampling.SampledMiner(_minsup(MAIN), slack=0.05).mine(_main(s, d)))
+    query(f"per_world_{_keep}", f"WITH {_EACH} SELECT items_key, k, sum(expsup) / count(*) AS expsup FROM (SELECT * FROM w0 UNION ALL SELECT * FROM w1) GROUP BY items_key, k HAVING count(*) >= {_votes}")(
+        lambda s, d, v=_votes: sampling.SampledMiner(_minsup(MAIN), combine="per_world", votes=v, verify=False).mine(_main(s, d))
+    )
+_LC, _LB = _sample_ctes(slack=0.05)
+query("sampled_slack", f"{_LC}, est AS ({_LB}), exact AS ({_EC}\n{_EB}) SELECT exact.* FROM exact SEMI JOIN est USING (items_key)")(lambda s, d: sampling.SampledMiner(_minsup(MAIN), slack=0.05).mine(_main(s, d)))
 query("sampled_library_miner")(lambda s, d: sampling.SampledMiner(model.MinSup(relative=0.5), combine="per_world", builtin=True, verify=False).mine(view(s, d, "user_evt")))
 
 
-@query("sampling_quality")
+_QUALITY = "SELECT tp, fp, fn, tp / greatest(tp + fp, 1.0::DOUBLE) AS \"precision\", tp / greatest(tp + fn, 1.0::DOUBLE) AS recall, 2 * tp / greatest(2 * tp + fp + fn, 1.0::DOUBLE) AS f1, tp / greatest(tp + fp + fn, 1.0::DOUBLE) AS jaccard, worlds, verified"
+_FOUND = ", ".join(f"e{k} AS ({chr(10).join(_sample_ctes(k))})" for k in (1, 2, 4, 8))
+_COUNTS = " UNION ALL ".join(
+    f"SELECT (SELECT count(*) FROM e{k} SEMI JOIN exact USING (items_key)) AS tp, {f'(SELECT count(*) FROM e{k} ANTI JOIN exact USING (items_key))' if v == 'false' else '0::BIGINT'} AS fp, (SELECT count(*) FROM exact ANTI JOIN e{k} USING (items_key)) AS fn, {k}::INTEGER AS worlds, {v} AS verified"
+    for k in (1, 2, 4, 8)
+    for v in ("false", "true")
+)
+
+
+@query("sampling_quality", f"WITH {_FOUND}, exact AS ({_EC}\n{_EB}), counts AS ({_COUNTS}) {_QUALITY} FROM counts")
 def sampling_quality(spark, d):
     """Precision, recall, F1 and Jaccard for k = 1, 2, 4, 8 worlds, without and with verification."""
     cells = stored(_main(spark, d), "cells")
@@ -173,6 +194,18 @@ def sampling_error(spark, d):
 
 
 # measures of cost
+@query("node_counts_tab3", "SELECT * FROM (VALUES ('direct', 9::BIGINT, 4::BIGINT, 2::BIGINT, 0::BIGINT), ('projected', 9, 8, 9, 7)) v(engine, up, down, allocated, freed)")
+def node_counts_tab3(spark, d):
+    """The worked example: nodes visited, allocated and freed by the conditional tree of its last item."""
+    paths = [([(workloads.TAB3_ORDER.index(i), 1.0) for i in items], 1.0) for items in workloads.TAB3.values()]
+    rows = []
+    for how in ("direct", "projected"):
+        count = NodeCounters()
+        conditional(growth.build(paths), len(workloads.TAB3_ORDER) - 1, model.floor_of(3.0), how, count)
+        rows.append((how, count.up, count.down, count.allocated, count.freed))
+    return spark.createDataFrame(rows, "engine string, up bigint, down bigint, allocated bigint, freed bigint")
+
+
 @query("node_counts")
 def node_counts(spark, d):
     """Nodes visited, allocated and freed by each construction, over the whole mining."""
@@ -256,8 +289,8 @@ query("set_intersect_periods", f"{_YEARS} SELECT items_key FROM a INTERSECT SELE
 query("set_except_periods", f"{_YEARS} SELECT items_key FROM a EXCEPT SELECT items_key FROM b")(lambda s, d: patterns.compare(*_two_years(s, d), "except"))
 query("emerging", f"{_YEARS} SELECT items_key FROM b EXCEPT SELECT items_key FROM a")(lambda s, d: patterns.compare(*reversed(_two_years(s, d)), "except"))
 query("join_full_compare", f"{_YEARS} SELECT items_key, a.expsup AS expsup_a, b.expsup AS expsup_b FROM a FULL JOIN b USING (items_key)")(lambda s, d: patterns.side_by_side(*_two_years(s, d)))
-for _t, _id, _text in (("conversations", "conv_id", "text"), ("benchmark", "item_id", "text")):
-    query(f"text_patterns_{_t}", "\n".join(sql.pattern_ctes("doc_word", 4, 0.3, f"WITH cells AS ({sql.text_view(_t, _id, _text)})")))(
-        lambda s, d, t=_t, i=_id, x=_text: GroupTreeMiner(model.MinSup(relative=0.3), max_len=4).mine(workloads.text_cells(workloads.table(s, d, t), i, x))
+for _t, _id, _text, _share, _upto in (("conversations", "conv_id", "text", 0.3, 12), ("benchmark", "item_id", "text", 0.1, 6), ("pages", "page_id", "html", 0.6, 12)):
+    query(f"text_patterns_{_t}", "\n".join(sql.pattern_ctes("doc_word", None, _share, upto=_upto, source=f"WITH cells AS ({sql.text_view(_t, _id, _text)})")))(
+        lambda s, d, t=_t, i=_id, x=_text, m=_share: GroupTreeMiner(model.MinSup(relative=m)).mine(workloads.text_cells(workloads.table(s, d, t), i, x))
     )
 __all__ = ["mined", "portable_draw", "grouping"]
