@@ -28,8 +28,8 @@ def efficiency(one: float, many: float, n: int) -> float:
 
 
 def same_patterns(a: DataFrame, b: DataFrame) -> bool:
-    """Neither result has a pattern that the other lacks."""
-    a, b = a.select("items_key"), b.select("items_key")
+    """Neither result has a pattern that the other lacks, or another support of it (to nine digits after the point)."""
+    a, b = (x.select("items_key", F.round("expsup", 9).alias("expsup")) for x in (a, b))
     return a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()
 
 
