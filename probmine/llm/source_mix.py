@@ -16,7 +16,9 @@ sums within a bucket), slots are ranked in chunks (counts per chunk first), bloc
 
 Defined results: a null or blank text has size 0 and takes 0; a null source is a source of its own; equal
 rows of one document (same id and text) share the order among them by a row number, and each is taken as
-its own place on the line says; a table without words takes nothing; a null doc_id is hashed as the empty text.
+its own place on the line says; a table without words takes nothing; a null doc_id is hashed as the empty text;
+a very long text is many blocks; other columns are ignored by `mixed` and kept by `materialised`; an empty table
+gives an empty result. The schedule's points repeat after PERIOD slots, whole periods, so proportions hold.
 """
 
 from __future__ import annotations
@@ -141,19 +143,23 @@ def materialised(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     source is cut: its last copy has its first words only, joined by spaces.
     """
     columns = docs.columns
-    took = mixed(docs, block_words).withColumn("_mix_whole", F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size"))).otherwise(1))
-    took = took.withColumn("_mix_rest", F.when(F.col("size") > 0, F.col("taken") - F.col("_mix_whole") * F.col("size")).otherwise(0))
-    by_id = W.partitionBy("_mix_id", "_mix_size")
-    took = took.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_mix_id"), F.col("size").alias("_mix_size"), "_mix_whole", "_mix_rest")
-    took = took.withColumn("_mix_n", F.row_number().over(by_id.orderBy("_mix_whole", "_mix_rest")))
+    own = "_mix"
+    while any(c.startswith(own) for c in columns):
+        own += "_"
+    id_, size, whole, rest, n, copy = (f"{own}{c}" for c in ("id", "size", "whole", "rest", "n", "copy"))
+    took = mixed(docs, block_words).withColumn(whole, F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size"))).otherwise(1))
+    took = took.withColumn(rest, F.when(F.col("size") > 0, F.col("taken") - F.col(whole) * F.col("size")).otherwise(0))
+    by_id = W.partitionBy(id_, size)
+    took = took.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias(id_), F.col("size").alias(size), whole, rest)
+    took = took.withColumn(n, F.row_number().over(by_id.orderBy(whole, rest)))
     # rows of equal id and size are told apart by number; which of equal rows takes which share doesn't matter
-    rows = docs.withColumn("_mix_id", F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).withColumn("_mix_size", word_count(F.col("text")))
-    rows = rows.withColumn("_mix_n", F.row_number().over(by_id.orderBy("source")))
-    joined = rows.join(took, ["_mix_id", "_mix_size", "_mix_n"])
+    rows = docs.withColumn(id_, F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).withColumn(size, word_count(F.col("text")))
+    rows = rows.withColumn(n, F.row_number().over(by_id.orderBy("source")))
+    joined = rows.join(took, [id_, size, n])
     words = F.regexp_extract_all("text", F.lit(r"([^\x20\x09-\x0D]+)"), F.lit(1))
-    text = F.when(F.col("_mix_copy") <= F.col("_mix_whole"), F.col("text")).otherwise(F.array_join(F.slice(words, F.lit(1), F.col("_mix_rest").cast("int")), " "))
-    copies = (F.col("_mix_whole") + (F.col("_mix_rest") > 0).cast("int")).cast("int")
-    out = joined.where(copies > 0).withColumn("_mix_copy", F.explode(F.sequence(F.lit(1), copies))).withColumn("text", text)
+    text = F.when(F.col(copy) <= F.col(whole), F.col("text")).otherwise(F.array_join(F.slice(words, F.lit(1), F.col(rest).cast("int")), " "))
+    copies = (F.col(whole) + (F.col(rest) > 0).cast("int")).cast("int")
+    out = joined.where(copies > 0).withColumn(copy, F.explode(F.sequence(F.lit(1), copies))).withColumn("text", text)
     if "n_chars" in columns:
         out = out.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast(docs.schema["n_chars"].dataType))
     return out.select(*columns)
