@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.probability import portable_draw, uniform_hash
-from ..plans.shared import stored
+from ..plans.shared import once, stored
 from ..sources import model
 from . import miner, verify
 
@@ -101,5 +101,6 @@ class SampledMiner:
         return voted.where(F.col("n") >= self.votes).select("items_key", "k", "expsup"), least
 
     def mine(self, cells: DataFrame) -> DataFrame:
+        cells = once(cells, "cells")  # drawn from, counted and verified against
         found, least = self.candidates(cells)
         return exact_filter(stored(found, "candidates"), cells, least) if self.verify else found

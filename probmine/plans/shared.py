@@ -9,8 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def folder(spark: SparkSession) -> str:
+    """The folder that the driver and all executors share; one of our own only on a single machine where none is named."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="probmine-"))
         named = spark.sparkContext.getCheckpointDir()
     return named.rstrip("/")
@@ -30,4 +33,11 @@ def stored(df: DataFrame, name: str) -> DataFrame:
         df.write.parquet(path)
     finally:
         spark.conf.set(_CLEANUP, before)
-    return spark.read.schema(df.schema).parquet(path)
+    back = spark.read.schema(df.schema).parquet(path)
+    back._stored_at = path
+    return back
+
+
+def once(df: DataFrame, name: str) -> DataFrame:
+    """df itself if `stored` returned it, else stored: for what several steps read."""
+    return df if hasattr(df, "_stored_at") else stored(df, name)
