@@ -12,7 +12,8 @@
    A source gets at most two rounds of its blocks, so no document is taken more than twice.
 
 A hot source is no hot key: lines are summed in hash buckets (counts per bucket first, then running
-sums within a bucket), slots are ranked in chunks (counts per chunk first), blocks join by (source, block).
+sums within a bucket), slots are ranked in chunks (counts per span of chunks, then per chunk, then slots), so that
+no task orders a source's chunks: 10**13 words of one source are 37,000 spans. Blocks join by (source, block).
 
 Defined results: a null or blank text has size 0 and takes 0; a null source is a source of its own; equal
 rows of one document (same id and text) share the order among them by a row number, and each is taken as
@@ -36,6 +37,8 @@ CAP = 2
 BLOCK_WORDS = 16
 #: Slots ranked together, hash buckets of a source's line, and cells of the unit interval for the lookup of a point.
 CHUNK_SLOTS = 1 << 12
+#: Chunks whose counts are summed together.
+SPAN_CHUNKS = 1 << 12
 LINE_BUCKETS = 1 << 12
 CELLS = 1 << 10
 GOLDEN = 1327217885
@@ -110,8 +113,12 @@ def schedule(sources: DataFrame, n_slots: int, block_words: int) -> DataFrame:
     slots = spark.range(n_slots).select(F.col("id").alias("slot"), point.alias("x")).withColumn("cell", F.floor(F.col("x") * CELLS))
     placed = slots.join(cells, "cell").where("x >= low and x < high")
     placed = placed.select("slot", "sk", "blocks", F.floor(F.col("slot") / CHUNK_SLOTS).alias("chunk"))
-    counts = placed.groupBy("sk", "chunk").agg(F.count(F.lit(1)).alias("n"))
-    ahead = counts.select("sk", "chunk", F.coalesce(F.sum("n").over(W.partitionBy("sk").orderBy("chunk").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("ahead"))
+    counts = placed.groupBy("sk", "chunk").agg(F.count(F.lit(1)).alias("n")).withColumn("span", F.floor(F.col("chunk") / SPAN_CHUNKS))
+    earlier = lambda *keys: W.partitionBy(*keys[:-1]).orderBy(keys[-1]).rowsBetween(W.unboundedPreceding, -1)
+    spans = counts.groupBy("sk", "span").agg(F.sum("n").alias("n"))
+    spans = spans.select("sk", "span", F.coalesce(F.sum("n").over(earlier("sk", "span")), F.lit(0)).alias("spans_ahead"))
+    within = counts.select("sk", "span", "chunk", F.coalesce(F.sum("n").over(earlier("sk", "span", "chunk")), F.lit(0)).alias("chunks_ahead"))
+    ahead = within.join(spans, ["sk", "span"]).select("sk", "chunk", (F.col("chunks_ahead") + F.col("spans_ahead")).alias("ahead"))
     inside = F.row_number().over(W.partitionBy("sk", "chunk").orderBy("slot")) - 1
     ranked = placed.withColumn("inside", inside).join(ahead, ["sk", "chunk"]).withColumn("rank", F.col("ahead") + F.col("inside"))
     return ranked.where(F.col("rank") < CAP * F.col("blocks")).select("slot", "sk", "rank", (F.col("rank") % F.col("blocks")).alias("block"))

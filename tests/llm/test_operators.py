@@ -133,6 +133,23 @@ def test_source_mix(spark):
     assert sorted(map(key, got)) == sorted(map(key, again))
 
 
+def test_schedule_ranks_slots_over_spans_of_chunks(spark, monkeypatch):
+    monkeypatch.setattr(source_mix, "CHUNK_SLOTS", 4)
+    monkeypatch.setattr(source_mix, "SPAN_CHUNKS", 3)
+    names = {"0a": (4000, 0.0, 0.7), "0b": (900, 0.7, 0.95), "1": (16, 0.95, 1.0)}
+    sources = spark.createDataFrame([(sk, n, 1.0, low, high) for sk, (n, low, high) in names.items()], "sk string, source_size long, target double, low double, high double")
+    want, seen = set(), Counter()
+    for slot in range(500):
+        x = slot * source_mix.GOLDEN % source_mix.PERIOD / source_mix.PERIOD
+        sk = next(k for k, (_, low, high) in names.items() if low <= x < high)
+        blocks = -(-names[sk][0] // 16)
+        if seen[sk] < 2 * blocks:
+            want.add((slot, sk, seen[sk], seen[sk] % blocks))
+        seen[sk] += 1
+    got = [(r.slot, r.sk, r.rank, r.block) for r in source_mix.schedule(sources, 500, 16).collect()]
+    assert len(got) == len(want) and set(got) == want and seen["1"] > 2
+
+
 def test_materialised_mix_has_the_taken_words(spark):
     docs = frame(spark)
     want = sum(r.taken for r in source_mix.mixed(docs).collect())
