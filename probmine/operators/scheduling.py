@@ -75,6 +75,6 @@ def item_tasks(paths: DataFrame) -> DataFrame:
     return cut.groupBy("task_id", "path").agg(F.count(F.lit(1)).alias("n"))
 
 
-def worth_parallel(estimated_cells: int, least_cells: int = 200_000) -> bool:
+def worth_parallel(estimated_cells: int, least_cells: int = 20_000) -> bool:
     """Below this much work one worker is faster than the start of several."""
     return estimated_cells >= least_cells

@@ -109,6 +109,12 @@ def mine_windows(cells: DataFrame, minsup: model.MinSup, sink: str, checkpoint:
     return baskets.writeStream.outputMode("append").foreachBatch(mine).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def dropped_rows(query) -> int:
+    """Late rows that a query's stateful operators dropped, as far as its recent progress tells; rows that a partial
+    aggregation merged count as one."""
+    return sum(state.numRowsDroppedByWatermark for progress in query.recentProgress for state in progress.stateOperators)
+
+
 def write(stream: DataFrame, path: str, checkpoint: str, mode: str = "append"):
     """A Parquet sink that stops when the source is used up."""
     return stream.writeStream.outputMode(mode).format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

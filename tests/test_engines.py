@@ -2,7 +2,7 @@
 
 import pytest
 
-from probmine.operators import levelwise, measures, miner, patterns, relational, sampling
+from probmine.operators import grouping, levelwise, measures, miner, patterns, relational, sampling
 from probmine.operators.miner import GroupTreeMiner
 from probmine.plans import planner
 from probmine.sources import model, readers
@@ -136,7 +136,7 @@ def test_planner_moves_on_with_size(cells):
 
 def test_plans(spark, cells):
     e = miner.prepare(cells, MS, 2)
-    from probmine.operators import emission, grouping, support
+    from probmine.operators import emission, support
 
     encoded = emission.encode(cells, grouping.reverse_map(e.items, e.n_items))
     assert planner.uses(encoded, "BroadcastHashJoin")["BroadcastHashJoin"] == 1
@@ -158,3 +158,23 @@ def test_text_baskets_and_sinks(spark, cells, tmp_path):
     made = readers.generate_baskets(spark, 500, 10, 100)
     n = made.groupBy("tid").count().agg({"count": "avg"}).first()[0]
     assert 7 < n < 11
+
+
+@pytest.mark.parametrize("how", ["contiguous", "balanced"])
+def test_ranks_and_groups_by_ranges(spark, monkeypatch, how):
+    rows = [(f"i{k:03d}", float(k * 37 % 50)) for k in range(230)]
+    frequent = spark.createDataFrame(rows, "item string, expsup double").repartition(3)
+    as_rows = lambda df: sorted(tuple(r) for r in df.select("item", "rank", "group_id").collect())
+    one_task = as_rows(grouping.assign_groups(grouping.rank_items(frequent), 7, how))
+    monkeypatch.setattr(grouping, "BROADCAST_ITEMS", 40)
+    monkeypatch.setattr(grouping, "STRETCH", 16)
+    ranked = grouping.rank_items(frequent, n_items=230)
+    assert as_rows(grouping.assign_groups(ranked, 7, how, 230)) == one_task
+    best = sorted(rows, key=lambda r: (-r[1], r[0]))
+    assert [r[0] for r in sorted(one_task, key=lambda r: r[1])] == [r[0] for r in best]
+
+
+def test_groups_of_short_and_long_runs(spark):
+    assert grouping.auto_groups(spark, 100, 1_000) == 1
+    assert grouping.auto_groups(spark, 100, 50_000) == spark.sparkContext.defaultParallelism
+    assert grouping.auto_groups(spark, 100, 50_000, 1_000) == 50

@@ -71,5 +71,12 @@ def test_mine_closed_windows(spark, source, tmp_path):
 
 
 def test_late_rows_drop(spark, source):
+    from datetime import datetime
+
+    whole = S.window_expsup(S.readings(spark.read.schema(EVENTS).parquet(source)), "1 hour")
+    in_time = {(r.start, r["item"]): r.expsup for r in whole.collect()}
+    spark.createDataFrame([(1000, 1, datetime(2024, 1, 1, 0, 5), "view")], EVENTS).coalesce(1).write.mode("append").parquet(source)
     query = drained(S.window_expsup(S.readings(S.read_events(spark, source, EVENTS, 1)), "1 hour", watermark="1 minute"), "late")
-    assert spark.table("late").count() > 0 and query.exception() is None
+    got = {(r.start, r["item"]): r.expsup for r in spark.table("late").collect()}
+    assert S.dropped_rows(query) == 1
+    assert got.items() <= in_time.items() and min(in_time) in got and len(got) > len(in_time) // 2
