@@ -273,7 +273,7 @@ def _year(spark, d, year: int):
 
 def _year_sql(name: str, year: int) -> str:
     cells = sql._grouped("o_custkey", "p_brand", sql._P16, f"(SELECT * FROM {sql._LINES} WHERE year(o_orderdate) = {year}) {sql._PART}")
-    ctes, body = sql.pattern_ctes(MAIN, 2, 0.03, f"WITH cells AS ({cells})")
+    ctes, body = sql.pattern_ctes(MAIN, None, 0.03, f"WITH cells AS ({cells})", upto=5)
     return f"{name} AS ({ctes}\n{body})"
 
 
@@ -281,7 +281,7 @@ _YEARS = f"WITH {_year_sql('a', 1997)}, {_year_sql('b', 1998)}"
 
 
 def _two_years(spark, d):
-    return [stored(GroupTreeMiner(model.MinSup(relative=0.03), max_len=2).mine(_year(spark, d, y)), "year") for y in (1997, 1998)]
+    return [stored(GroupTreeMiner(model.MinSup(relative=0.03)).mine(_year(spark, d, y)), "year") for y in (1997, 1998)]
 
 
 query("set_union_periods", f"{_YEARS} SELECT items_key FROM a UNION SELECT items_key FROM b")(lambda s, d: patterns.compare(*_two_years(s, d), "union"))
