@@ -19,7 +19,7 @@ def _rows(df):
     return sorted(tuple(r) for r in df.select("engine", "group_id", "up", "down", "allocated", "freed", "nodes").collect())
 
 
-@pytest.mark.parametrize("options", [{}, {"split_items": True}, {"max_len": 2}, {"max_len": 3}])
+@pytest.mark.parametrize("options", [{}, {"split_items": True}, {"max_len": 2}, {"max_len": 3}, {"max_len": 2, "split_items": True}])
 def test_large_groups_are_counted_without_their_trees(spark, monkeypatch, options):
     e = miner.prepare(_cells(spark, 5), model.MinSup(absolute=9.0), 3)
     counter = GroupTreeMiner(model.MinSup(absolute=9.0), **options)
@@ -36,6 +36,18 @@ def test_large_groups_are_counted_without_their_trees(spark, monkeypatch, option
     assert _rows(counter.counters_of(e, hows)) == want and sum(r[2] for r in want) > 1000
 
 
+def test_balance_of_large_items_needs_no_tree(spark, monkeypatch, tmp_path):
+    from probmine import queries_mining
+
+    cells = _cells(spark, 8)
+    monkeypatch.setattr(queries_mining, "view", lambda *_: cells)
+    want = [tuple(r) for r in queries_mining.balance(spark, "").collect()]
+    monkeypatch.setattr(miner, "COUNTED_CELLS", 10)
+    monkeypatch.setattr(miner, "PrefixTree", None)
+    monkeypatch.setattr(miner, "_counting_kernel", None)
+    assert [tuple(r) for r in queries_mining.balance(spark, "").collect()] == want and want[-1][2] > 100
+
+
 def test_many_different_probabilities(spark, monkeypatch):
     e = miner.prepare(_cells(spark, 6, [k / 997 for k in range(1, 998)]), model.MinSup(absolute=9.0), 2)
     counter = GroupTreeMiner(model.MinSup(absolute=9.0))
