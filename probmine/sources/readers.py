@@ -35,7 +35,12 @@ def write_patterns(patterns: DataFrame, path: str, form: str = "parquet") -> Non
 
 def generate_baskets(spark: SparkSession, n: int, length: int = 10, domain: int = 1000, seed: int = 1) -> DataFrame:
     """Cells of n transactions of about `length` items each from a domain with a skewed popularity, p in (0, 1]."""
-    rows = spark.range(n).select(F.col("id").alias("tid"), F.explode(F.sequence(F.lit(1), F.lit(2 * length - 1))).alias("slot"))
+    return baskets_of(spark.range(n).select(F.col("id").alias("tid")), length, domain, seed)
+
+
+def baskets_of(ids: DataFrame, length: int = 10, domain: int = 1000, seed: int = 1) -> DataFrame:
+    """The generator's cells for given transactions (column tid): a basket depends on its tid alone."""
+    rows = ids.select("tid", F.explode(F.sequence(F.lit(1), F.lit(2 * length - 1))).alias("slot"))
     u = uniform_hash(seed, "tid", "slot")
     rows = rows.where(uniform_hash(seed + 1, "tid", "slot") * (2 * length - 1) <= length)
     rows = rows.select("tid", F.floor(F.lit(domain) * u * u).cast("string").alias("item"), uniform_hash(seed + 2, "tid", "slot").alias("p"))
