@@ -26,3 +26,18 @@ def test_baskets_of_the_customers(spark):
     top = keys.agg({"tid": "max"}).first()[0]
     want = readers.generate_baskets(spark, top + 1).join(keys, "tid", "left_semi")
     assert _rows(made) == _rows(want, *made.columns) and made.select("tid").distinct().count() >= 0.99 * keys.count()
+
+
+def test_last_items_tree(spark):
+    from probmine.operators import growth, miner
+    from probmine.operators.tree import NodeCounters, conditional
+    from probmine.sources import model
+
+    columns, want = _twin("node_counts_tab3")
+    assert _rows(catalog.queries()["node_counts_tab3"](spark, DATA), *columns) == want
+    e = miner.prepare(workloads.view(spark, DATA, "user_evt"), model.MinSup(relative=workloads.THRESHOLDS["user_evt"]), 1)
+    paths = [([(c["rank"], c["p"]) for c in r.path], 1.0) for r in e.paths.collect()]
+    for engine, *numbers in want:
+        count = NodeCounters()
+        conditional(growth.build(paths), e.n_items - 1, model.floor_of(e.minsup), engine, count)
+        assert numbers == [count.up, count.down, count.allocated, count.freed] and count.up > 100
