@@ -41,3 +41,9 @@ def test_last_items_tree(spark):
         count = NodeCounters()
         conditional(growth.build(paths), e.n_items - 1, model.floor_of(e.minsup), engine, count)
         assert numbers == [count.up, count.down, count.allocated, count.freed] and count.up > 100
+
+
+def test_rankings_of_the_brands(spark):
+    columns, want = _twin("ranking_fallacy")
+    assert _rows(catalog.queries()["ranking_fallacy"](spark, DATA), *columns) == want
+    assert len(want) == 25 and any(r[-1] != r[-2] for r in want)
