@@ -47,3 +47,8 @@ def test_rankings_of_the_brands(spark):
     columns, want = _twin("ranking_fallacy")
     assert _rows(catalog.queries()["ranking_fallacy"](spark, DATA), *columns) == want
     assert len(want) == 25 and any(r[-1] != r[-2] for r in want)
+
+
+def test_prefix_lengths_of_the_customers(spark):
+    columns, want = _twin("udtf_prefixes")
+    assert _rows(catalog.queries()["udtf_prefixes"](spark, DATA), *columns) == want and len(want) > 100
