@@ -135,6 +135,23 @@ def shingle_sets(cleaned: list[bytes]) -> list[np.ndarray]:
     return found
 
 
+def set_print(shingles: np.ndarray) -> int:
+    """SimHash of a set of shingle hashes: a bit is 1 if more than half of them have it."""
+    ones = np.zeros(BITS, np.int64)
+    for at in range(0, len(shingles), _BLOCK):
+        mixed = wa.mixed(shingles[at : at + _BLOCK])
+        ones += np.unpackbits(mixed.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return sum(1 << int(b) for b in np.flatnonzero(2 * ones > len(shingles)))
+
+
+_BALL = np.array([0, *(1 << b for b in range(BITS))], np.uint64)
+
+
+def ball_keys(shingles: np.ndarray) -> np.ndarray:
+    """The fingerprint's ball of half the radius: two texts within RADIUS bits have a common key."""
+    return (_BALL ^ np.uint64(set_print(shingles))).view(np.int64)
+
+
 def table_keys(shingles: np.ndarray) -> np.ndarray:
     """One key a table: two texts share a table's minima with probability Jaccard ** ROWS."""
     low = shingles.astype(np.uint32)
@@ -156,14 +173,14 @@ def _identity(cleaned: bytes) -> tuple[int, int]:
 
 
 def wide_prints(docs: DataFrame) -> DataFrame:
-    """doc_id, two hashes of the normalised text (marks and case aside), the number of its shingles and its table keys."""
+    """doc_id, two hashes of the normalised text (marks and case aside), the number of its shingles and its keys: ball, then tables."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in corpus.slices(batches):
             cleaned = [_clean(t or "", True) for t in batch.column(1).to_pylist()]
             sets = shingle_sets(cleaned)
             same = np.array([_identity(c) for c in cleaned], np.int64).reshape(-1, 2)
-            keys = [table_keys(x) if len(x) else _NO_KEYS for x in sets]
+            keys = [np.concatenate([ball_keys(x), table_keys(x)]) if len(x) else _NO_KEYS for x in sets]
             offsets = np.cumsum([0, *map(len, keys)]).astype(np.int32)
             keys = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([_NO_KEYS, *keys])))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(same[:, 0]), pa.array(same[:, 1]), pa.array([len(x) for x in sets], pa.int64()), keys], names=["doc_id", "same", "also", "size", "keys"])
@@ -232,8 +249,10 @@ def _block_pairs(block: pa.Table) -> pa.Table:
         for a, a_root, a_size, a_keys, a_low in zip(column(outside, "first"), column(outside, "root"), column(outside, "size"), tables(outside), lows(outside)):
             fit = (root != a_root) & (main | (first < a)) & (np.minimum(size, a_size) >= LEAST_JACCARD * np.maximum(size, a_size) - 1e-6)
             at = np.flatnonzero(fit)
-            # texts that share several keys are compared at the first one
-            at = at[a_keys[(keys[at] == a_keys).argmax(axis=1)] == key] if len(at) else at
+            # texts that share several keys in their places are compared at the first one; unequal fingerprints meet at other places of their balls
+            if len(at):
+                shared = keys[at] == a_keys
+                at = at[~shared.any(axis=1) | (a_keys[shared.argmax(axis=1)] == key)]
             if not len(at):
                 continue
             a_low = np.sort(a_low)
@@ -288,7 +307,8 @@ def deduplicated(docs: DataFrame) -> DataFrame:
 
     Texts equal but for case and marks are one text from the start. Others link when their sets of
     SHINGLE-word runs have a Jaccard of at least LEAST_JACCARD; every link is verified. Candidates meet
-    at one of TABLES keys, which a pair at just that Jaccard misses with probability 3e-6. Texts
+    in the balls of half the radius around their sets' fingerprints; those further apart meet at one of
+    TABLES keys, which a pair at just that Jaccard misses with probability 3e-6. Texts
     without words aren't copies of each other; rows without an id stay; rows equal in id and text leave one.
     """
     prints = corpus.stored(wide_prints(docs.where("doc_id is not null")), "wide")
